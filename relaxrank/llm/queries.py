@@ -7,12 +7,33 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relaxrank.llm import decontaminate, mixing, shard, simhash
+from relaxrank.llm import decontaminate, language, mixing, shard, simhash, toxicity
 from relaxrank.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def _fold(n: int):
+    return F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(n))
+
+
+def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Language of every document, learnt from the two folds that aren't held out."""
+    docs = table(spark, sf_dir, "documents")
+    held = F.coalesce(_fold(3) == 1, F.lit(False))
+    dictionaries = language.learn(docs.where(~held))
+    return language.identify(docs, dictionaries, keep=[F.col("doc_id"), held.alias("held_out")])
+
+
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity score of every document, learnt from the labels of four folds."""
+    docs = table(spark, sf_dir, "documents")
+    held = F.coalesce(_fold(5) == 0, F.lit(False))
+    model = toxicity.learn(toxicity.labelled(docs.where(~held), table(spark, sf_dir, "labels")))
+    scored = docs.select("doc_id", held.alias("held_out"), toxicity.scorer(model)(F.col("text")).alias("score"))
+    return scored.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
+
+
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     """K-d tree shards of near equal bytes over all documents."""
     out = shard.assign(table(spark, sf_dir, "documents"), 8)
@@ -36,6 +57,8 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
+    "op1_language": op1_language,
+    "op2_toxicity": op2_toxicity,
     "op5_sharding": op5_sharding,
     "op6_simhash": op6_simhash,
     "op8_mixing": op8_mixing,
