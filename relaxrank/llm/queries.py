@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relaxrank.llm import decontaminate, language, mixing, shard, simhash, toxicity
+from relaxrank.llm import ann, decontaminate, language, mixing, shard, simhash, toxicity
 from relaxrank.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -46,6 +46,11 @@ def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op7_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 20 nearest of every vector whose id is divisible by 20, by inner product."""
+    return ann.search(table(spark, sf_dir, "embeddings"), every=20, k=20)
+
+
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words that the mix takes of every document."""
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
@@ -61,6 +66,7 @@ QUERIES: dict[str, Query] = {
     "op2_toxicity": op2_toxicity,
     "op5_sharding": op5_sharding,
     "op6_simhash": op6_simhash,
+    "op7_neighbours": op7_neighbours,
     "op8_mixing": op8_mixing,
     "op9_decontaminate": op9_decontaminate,
 }
