@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relaxrank.llm import ann, decontaminate, language, mixing, shard, simhash, toxicity
+from relaxrank.llm import ann, decontaminate, html_text, language, mixing, shard, simhash, toxicity
 from relaxrank.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -61,6 +61,12 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op10_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Main text of every page."""
+    out = table(spark, sf_dir, "pages").select("page_id", "url", html_text.extractor(html_text.default_model())(F.col("html")).alias("text"))
+    return out.withColumn("n_chars", F.length("text").cast("long"))
+
+
 QUERIES: dict[str, Query] = {
     "op1_language": op1_language,
     "op2_toxicity": op2_toxicity,
@@ -69,6 +75,7 @@ QUERIES: dict[str, Query] = {
     "op7_neighbours": op7_neighbours,
     "op8_mixing": op8_mixing,
     "op9_decontaminate": op9_decontaminate,
+    "op10_html_text": op10_html_text,
 }
 
 ORACLES: dict[str, str] = {}

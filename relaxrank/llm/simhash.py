@@ -189,8 +189,6 @@ def _links_in_run(own: np.ndarray, radius: int) -> list[tuple[int, int]]:
 
 def link_runs(radius: int, words: int = 1, tail: int = 1 << 16):
     """mapInArrow function over rows (key, fp) sorted by key within partitions; gives links (src, dst), src < dst."""
-    import sys
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, fps = np.empty(0, dtype=np.int64), np.empty((0, words), dtype=np.uint64)
 
@@ -211,7 +209,6 @@ def link_runs(radius: int, words: int = 1, tail: int = 1 << 16):
         if len(keys) > 1:
             yield links(keys, fps)
 
-    del sys
     return run
 
 
