@@ -1,8 +1,8 @@
-"""Content-defined anchors: a sparse set of byte positions that any two equal long strings share.
+"""Grouping keys under which any two equal long strings meet.
 
-Every string of ``length`` bytes contains at least one anchor, and whether a position inside it is an anchor
-*for that string* depends on the string alone. So two places that hold the same ``length`` bytes always meet
-under the hash of a common anchor gram, and nothing else has to be compared.
+The key of a string of ``length`` bytes is the least hash among its grams, so it depends on the string alone. Over a
+text the key changes only every few hundred bytes; consecutive starts with one key are a run. Two places that hold the
+same ``length`` bytes always lie in runs of one key, and nothing else has to be compared.
 """
 
 from __future__ import annotations
@@ -11,7 +11,6 @@ import numpy as np
 
 GRAM = 128
 _MULTIPLIER = 0x9E3779B97F4A7C15 | 1
-_MASK = (1 << 64) - 1
 
 
 def _powers(base: int, n: int) -> np.ndarray:
@@ -30,8 +29,8 @@ def _byte_codes() -> np.ndarray:
 
 _CODES = _byte_codes()
 _TABLES: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-#: Texts are hashed in slices of this many bytes, so that a very long text needs bounded memory.
-SLICE = 1 << 20
+#: Texts are hashed in slices of this many bytes, and runs are cut at this many starts: bounded memory for any text.
+SLICE, LONGEST_RUN = 1 << 20, 4096
 
 
 def _tables(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -39,7 +38,7 @@ def _tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     if size not in _TABLES:
         _TABLES.clear()
         _TABLES[size] = (_powers(_MULTIPLIER, size), _powers(pow(_MULTIPLIER, -1, 1 << 64), size))
-    return _TABLES[size]
+    return next(iter(_TABLES.values()))
 
 
 def gram_hashes(data: np.ndarray, gram: int = GRAM) -> np.ndarray:
@@ -59,37 +58,43 @@ def gram_hashes(data: np.ndarray, gram: int = GRAM) -> np.ndarray:
     return out
 
 
-def _sliding(values: np.ndarray, width: int, pick) -> np.ndarray:
-    """pick (np.minimum or np.maximum) over each ``width`` consecutive values, by doubling."""
+def _sliding_least(values: np.ndarray, width: int) -> np.ndarray:
+    """The least of each ``width`` consecutive values, by doubling."""
     have = 1
     while have * 2 <= width:
-        values = pick(values[: len(values) - have], values[have:])
+        values = np.minimum(values[: len(values) - have], values[have:])
         have *= 2
     rest = width - have
-    return pick(values[: len(values) - rest], values[rest:]) if rest else values
-
-
-def _slice_anchors(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
-    hashes = gram_hashes(data, gram)
-    width = length - gram + 1
-    least = _sliding(hashes, width, np.minimum)  # per start of a string
-    top = np.zeros(len(least) + 2 * (width - 1), dtype=np.uint64)
-    top[width - 1 : width - 1 + len(least)] = least
-    at = np.flatnonzero(_sliding(top, width, np.maximum) == hashes)
-    return at, hashes[at]
-
-
-def anchors(data: np.ndarray, length: int, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
-    """Anchor positions and gram hashes of ``data``; none where it is shorter than ``length``."""
+    return np.minimum(values[: len(values) - rest], values[rest:]) if rest else values
+
+
+def _slice_runs(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    hashes, width = gram_hashes(data, gram), length - gram + 1
+    keys = _sliding_least(hashes, width)
+    first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    count = np.diff(np.concatenate([first, [len(keys)]]))
+    if count.max() > LONGEST_RUN:
+        pieces = -(-count // LONGEST_RUN)
+        which = np.repeat(np.arange(len(first)), pieces)
+        nth = np.arange(len(which)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
+        first, count = first[which] + nth * LONGEST_RUN, np.minimum(LONGEST_RUN, count[which] - nth * LONGEST_RUN)
+    key = keys[first]
+    ends = (first + count + width - 1).tolist()
+    ties = np.array([np.count_nonzero(hashes[a:b] == k) > 1 for a, b, k in zip(first.tolist(), ends, key, strict=True)], dtype=bool)
+    return first, count, key, ties
+
+
+def runs(data: np.ndarray, length: int, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(first start, number of starts, key, ties) of each run of ``data``; none where it is shorter than ``length``.
+
+    ``ties``: the least gram occurs more than once in the run's bytes, so strings may repeat within the run itself.
+    """
     n = len(data)
     if n < length:
-        return np.empty(0, dtype=np.int64), np.empty(0, dtype=np.uint64)
-    if n <= SLICE:
-        return _slice_anchors(data, length, gram)
+        none = np.empty(0, dtype=np.int64)
+        return none, none, none.astype(np.uint64), none.astype(bool)
     parts = []
     for lo in range(0, n - length + 1, SLICE - length + 1):  # each string lies whole in one slice
-        at, h = _slice_anchors(data[lo : lo + SLICE], length, gram)
-        parts.append((at + lo, h))
-    at = np.concatenate([p[0] for p in parts])
-    at, first = np.unique(at, return_index=True)
-    return at, np.concatenate([p[1] for p in parts])[first]
+        first, *rest = _slice_runs(data[lo : lo + SLICE], length, gram)
+        parts.append((first + lo, *rest))
+    return tuple(np.concatenate(c) for c in zip(*parts, strict=True))
