@@ -3,7 +3,8 @@
 A node is split along the dimension in which its documents spread widest (relative to the whole table's spread) at
 the value that leaves its bytes in the ratio of the shards on either side. The median is found by descending the bits
 of a 64-bit composite key (the dimension's value, then a hash of the text, then a hash of the id): each pass sums the
-bytes of 4096 ranges per open node, so the driver sees at most ``nodes * 4096`` sums and never a row.
+bytes of up to 4096 ranges per open node, fewer where many nodes are open, so the driver sees at most 2^18 sums at a
+time and never a row.
 
 Equal texts have equal values and the same text hash, so they stay in one shard unless the cut would then miss its
 bytes by more than ``tolerance`` of a shard; only then does the id's hash divide the group.
@@ -38,6 +39,7 @@ class Split:
 
 
 def _mapping(pairs: dict[int, int], key: Column, default: Column) -> Column:
+    """A lookup among at most as many pairs as there are nodes."""
     if not pairs:
         return default
     m = F.create_map(*[F.lit(x).cast("long") for k, v in pairs.items() for x in (k, v)])
@@ -64,7 +66,7 @@ def _cuts(df: DataFrame, dims: list[str], widest: dict[int, str], weight: dict[i
     done: dict[int, int] = {}
     used = 0
     while used < bits and len(done) < len(widest):
-        step = min(STEP, bits - used)
+        step = min(STEP, bits - used, max(2, 18 - len(widest).bit_length()))
         shift = bits - used - step
         open_ = {n: prefix[n] for n in widest if n not in done}
         here = F.shiftright("key", shift + step) == _mapping(open_, F.col("node"), F.lit(-1).cast("long"))
@@ -114,10 +116,10 @@ def kd_shards(df: DataFrame, dims: list[str], shards: int, tolerance: float = 0.
         step = [Split(n, open_nodes[n], open_nodes[n] // 2, widest[n], cut[n]) for n in sorted(widest)]
         for s in step:
             sizes[2 * s.node], sizes[2 * s.node + 1] = s.left, s.shards - s.left
-        node = F.col("node")
-        for s in step:
-            node = F.when(F.col("node") == s.node, F.when(F.col(f"key_{s.dim}") < s.cut, 2 * s.node).otherwise(2 * s.node + 1)).otherwise(node)
-        cur = cur.withColumn("node", node.cast("long"))
+        key_of = F.coalesce(*[F.when(_mapping({s.node: 1 for s in step if s.dim == d}, F.col("node"), F.lit(0).cast("long")) == 1, F.col(f"key_{d}")) for d in dims]) if step else F.lit(None).cast("long")
+        cut_of = _mapping({s.node: s.cut for s in step}, F.col("node"), F.lit(None).cast("long"))
+        child = 2 * F.col("node") + F.when(key_of < cut_of, 0).otherwise(1)
+        cur = cur.withColumn("node", F.when(cut_of.isNull(), F.col("node")).otherwise(child).cast("long"))
         splits += step
         if not widest:
             break

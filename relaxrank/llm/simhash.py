@@ -13,10 +13,12 @@ most n - 1 links per entry it shares, and components stay whole.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from itertools import combinations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -71,8 +73,6 @@ def fingerprint(text: str | None, words: int = 4, seed: int = 42) -> int:
 def fingerprint_column(words: int = 4, seed: int = 42):
     @F.pandas_udf("long")
     def of(texts):
-        import pandas as pd
-
         found = np.array([fingerprint(t if isinstance(t, str) else None, words, seed) for t in texts], dtype=np.uint64)
         return pd.Series(found.view(np.int64))
 
@@ -153,7 +153,7 @@ def _prim(fps: np.ndarray, radius: int) -> list[tuple[int, int]]:
     return out
 
 
-def _runs_to_links(keys: np.ndarray, fps: np.ndarray, radius: int, small: int = 6) -> tuple[np.ndarray, np.ndarray]:
+def _runs_to_links(keys: np.ndarray, fps: np.ndarray, radius: int, ids: np.ndarray | None = None, small: int = 6) -> tuple[np.ndarray, np.ndarray]:
     """Links under equal keys (sorted). ``fps``: (n, words)."""
     a, b = [], []
     cuts = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1], [True]]))
@@ -164,11 +164,15 @@ def _runs_to_links(keys: np.ndarray, fps: np.ndarray, radius: int, small: int =
         if not len(at):
             continue
         d = np.bitwise_count(fps[at] ^ fps[at + lag]).sum(axis=1)
-        at = at[(d <= radius) & (d > 0)]
+        at = at[(d <= radius) & ((d > 0) if ids is None else (ids[at] != ids[at + lag]))]
         a.append(at)
         b.append(at + lag)
     for s, k in zip(cuts[:-1][sizes > small].tolist(), sizes[sizes > small].tolist(), strict=True):
-        own, first = np.unique(fps[s : s + k], axis=0, return_index=True)
+        if ids is None:
+            own, first = np.unique(fps[s : s + k], axis=0, return_index=True)
+        else:
+            first = np.unique(ids[s : s + k], return_index=True)[1]
+            own = fps[s : s + k][first]
         if len(own) < 2:
             continue
         pairs = np.array(_links_in_run(own, radius), dtype=np.int64).reshape(-1, 2)
@@ -187,27 +191,30 @@ def _links_in_run(own: np.ndarray, radius: int) -> list[tuple[int, int]]:
     return forest(own, radius)
 
 
-def link_runs(radius: int, words: int = 1, tail: int = 1 << 16):
-    """mapInArrow function over rows (key, fp) sorted by key within partitions; gives links (src, dst), src < dst."""
+def link_runs(radius: int, words: int = 1, ids: bool = False, tail: int = 1 << 16):
+    """mapInArrow function over rows (key, fingerprint words) or (key, id, fingerprint words) that are sorted by key
+    within partitions; gives links (src, dst) of fingerprints or ids, src < dst."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, fps = np.empty(0, dtype=np.int64), np.empty((0, words), dtype=np.uint64)
+        keys, names, fps = np.empty(0, dtype=np.int64), np.empty(0, dtype=np.int64), np.empty((0, words), dtype=np.uint64)
 
-        def links(k: np.ndarray, f: np.ndarray) -> pa.RecordBatch:
-            i, j = _runs_to_links(k, f, radius)
-            x, y = f[i, 0].view(np.int64), f[j, 0].view(np.int64)
+        def links(k: np.ndarray, own: np.ndarray, f: np.ndarray) -> pa.RecordBatch:
+            i, j = _runs_to_links(k, f, radius, own if ids else None)
+            x, y = own[i], own[j]
             return pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y))], names=["src", "dst"])
 
         for batch in batches:
-            keys = np.concatenate([keys, batch.column(0).to_numpy(zero_copy_only=False)])
-            own = [batch.column(1 + w).to_numpy(zero_copy_only=False).view(np.uint64) for w in range(words)]
-            fps = np.concatenate([fps, np.stack(own, axis=1)])
+            columns = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+            keys = np.concatenate([keys, columns[0]])
+            names = np.concatenate([names, columns[1]])
+            fps = np.concatenate([fps, np.stack([c.view(np.uint64) for c in columns[1 + ids :]], axis=1)])
             if len(keys) < tail or keys[0] == keys[-1]:
                 continue
             cut = int(np.searchsorted(keys, keys[-1]))
-            yield links(keys[:cut], fps[:cut])
-            keys, fps = keys[cut:], fps[cut:]
+            yield links(keys[:cut], names[:cut], fps[:cut])
+            keys, names, fps = keys[cut:], names[cut:], fps[cut:]
         if len(keys) > 1:
-            yield links(keys, fps)
+            yield links(keys, names, fps)
 
     return run
 
@@ -268,3 +275,103 @@ def near_components(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     ids = by_fp.groupBy("root").agg(F.min("least").alias("component_id"))
     named = by_fp.join(ids, "root").select("fp", "component_id")
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
+
+
+#: For near copies: fingerprint words of 64 bits, segments of each, and bits allowed to differ over all of them.
+WIDE, PARTS, FAR = 3, 3, 36
+
+
+def wide_fingerprint(text: str | None, words: int = 2) -> tuple[bytes, list[int]]:
+    """(half the SHA-256 of the normalised text, ``WIDE`` fingerprint words) over shingles of ``words`` words."""
+    own = b" ".join(text.encode("utf-8", "surrogatepass").lower().split()) if text else b""
+    out = []
+    for w in range(WIDE):
+        total, n = np.zeros(64, dtype=np.int64), 0
+        for block in shingle_hashes(text, words, 42 + w):
+            total += bit_counts(block)
+            n += len(block) // 8
+        out.append(int.from_bytes(np.packbits(2 * total > n).tobytes(), "big", signed=True) if n else 0)
+    return hashlib.sha256(own).digest()[:16], out
+
+
+def _wide(words: int):
+    def run(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for texts in parts:
+            found = [wide_fingerprint(t if isinstance(t, str) else None, words) for t in texts]
+            yield pd.DataFrame([(k, *f) for k, f in found], columns=["tk", *[f"w{i}" for i in range(WIDE)]])
+
+    run.__annotations__ = {"parts": Iterator[pd.Series], "return": Iterator[pd.DataFrame]}
+    return F.pandas_udf(run, "tk binary, " + ", ".join(f"w{i} long" for i in range(WIDE)))
+
+
+def _shingle_set(words: int):
+    def run(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for texts in parts:
+            yield pd.Series([np.unique(np.frombuffer(b"".join(shingle_hashes(t, words)), ">u8")).astype(np.uint64).view(np.int64).tolist() for t in texts], dtype=object)
+
+    run.__annotations__ = {"parts": Iterator[pd.Series], "return": Iterator[pd.Series]}
+    return F.pandas_udf(run, "array<long>")
+
+
+def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8, fingerprint_words: int = 2) -> DataFrame:
+    """(doc_id, mark) of every document that goes so that one of each group of near copies stays, the one with the
+    smallest id. ``mark`` is xxhash64 of the text.
+
+    Texts that are equal after normalising are one node. Candidates come from 189 bits of fingerprints over short
+    shingles, which few edits move, in nine segments with one error each: within 17 bits none is missed, and further
+    out segments still meet by chance. Each candidate link is verified: the two sets of ``words``-word shingles must
+    have a Jaccard similarity of at least ``similarity``. Groups are the components of verified links.
+    """
+    own = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(text).alias("mark"), F.col(text).alias("text"))
+    marked = staged(own.select("doc_id", "mark", _wide(fingerprint_words)("text").alias("f")).select("doc_id", "mark", "f.*").withColumn("node", F.xxhash64("tk")))
+    nodes = marked.groupBy("node").agg(*[F.first(f"w{i}").alias(f"w{i}") for i in range(WIDE)], F.min(F.struct("doc_id", "mark")).alias("least"))
+    nodes = staged(nodes)
+    width = 64 // PARTS
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids = batch.column(0).to_numpy(zero_copy_only=False)
+            fps = [batch.column(1 + i).to_numpy(zero_copy_only=False).view(np.uint64) for i in range(WIDE)]
+            for lo in range(0, len(ids), 4096):
+                at = np.arange(lo, min(lo + 4096, len(ids)))
+                keys, rows = [], []
+                for w in range(WIDE):
+                    for p in range(PARTS):
+                        value = (fps[w][at] >> np.uint64(p * width)) & np.uint64((1 << width) - 1)
+                        tag = np.uint64((w * PARTS + p) << 33)
+                        keys.append(value | tag)
+                        rows.append(at)
+                        for mask, top in ball(width, 1):
+                            asks = value & np.uint64(top) == 0
+                            keys.append((value[asks] ^ np.uint64(mask)) | tag)
+                            rows.append(at[asks])
+                row = np.concatenate(rows)
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(ids[row]), *[pa.array(f.view(np.int64)[row]) for f in fps]], names=["key", "node", *[f"w{i}" for i in range(WIDE)]])
+
+    fields = ", ".join(f"w{i} long" for i in range(WIDE))
+    table = nodes.select("node", *[f"w{i}" for i in range(WIDE)]).mapInArrow(emit, f"key long, node long, {fields}")
+    candidates = staged(table.repartition("key").sortWithinPartitions("key").mapInArrow(link_runs(FAR, WIDE, ids=True), "src long, dst long").distinct())
+    ends = candidates.select(F.explode(F.array("src", "dst")).alias("end")).distinct()
+    at = nodes.join(ends, nodes.node == ends.end).select("end", "least.doc_id", "least.mark")
+    texts = own.join(at.withColumnsRenamed({"doc_id": "d", "mark": "m"}), (F.col("mark") == F.col("m")) & F.col("doc_id").eqNullSafe(F.col("d")))
+    sets = staged(texts.select("end", _shingle_set(words)(F.coalesce("text", F.lit(""))).alias("s")).dropDuplicates(["end"]))
+    both = candidates.join(sets.select(F.col("end").alias("src"), F.col("s").alias("x")), "src").join(sets.select(F.col("end").alias("dst"), F.col("s").alias("y")), "dst")
+    shared = F.size(F.array_intersect("x", "y"))
+    alike = F.coalesce(F.try_divide(shared, F.size("x") + F.size("y") - shared), F.lit(1.0)) >= similarity
+    roots = components(both.where(alike).select("src", "dst"))
+    of = nodes.join(roots.withColumnRenamed("node", "n"), F.col("node") == F.col("n"), "left").select("node", F.coalesce("root", "node").alias("root"), "least")
+    stays = of.groupBy("root").agg(F.min("least").alias("stays"))
+    named = of.join(stays, "root").select(F.col("node").alias("n"), "stays")
+    gone = marked.select("doc_id", "mark", "node").join(named, F.col("node") == F.col("n"))
+    return gone.where(~F.struct("doc_id", "mark").eqNullSafe(F.col("stays"))).select("doc_id", "mark").distinct()
+
+
+def drop_near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``docs`` with one document of each group of near copies. All columns stay; fully repeated rows become one."""
+    gone = staged(near_copies(docs, doc_id=doc_id, text=text, words=words, similarity=similarity)).withColumnsRenamed({"doc_id": "__gone", "mark": "__mark"})
+    left = docs.join(gone, docs[doc_id].eqNullSafe(F.col("__gone")) & F.xxhash64(docs[text]).eqNullSafe(F.col("__mark")), "left_anti")
+    twice = docs.groupBy(doc_id, F.xxhash64(text).alias("__mark")).count().where("count > 1")
+    if not twice.limit(1).count():
+        return left
+    key = fresh(docs, "mark")
+    return left.withColumn(key, F.xxhash64(text)).dropDuplicates([doc_id, key]).drop(key)
