@@ -22,9 +22,20 @@ def register(name: str, oracle: str | None = None):
     return wrap
 
 
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The flagship: relax a query without answers and rank what comes back."""
+    return queries()["ask"](spark, sf_dir)
+
+
+def _load() -> None:
+    import relaxrank.plans.catalogue  # noqa: F401  (fills the registry)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    _load()
     return dict(_QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
+    _load()
     return dict(_ORACLES)
