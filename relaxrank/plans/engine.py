@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 
 from relaxrank.model import Query
 from relaxrank.operators import clustering, ordering, preferences, ranking, relax
+from relaxrank.sources.staging import save_model
 
 #: Attributes that preferences of the catalog are about, and those that describe its values.
 MENTIONED = ["brand", "kind", "size_band"]
@@ -41,9 +42,9 @@ def learn(
     ``representatives`` None keeps all orders.
     """
     found = preferences.rules(preferences.transactions(workload, attrs), min_conf=min_conf)
-    prefs = preferences.from_rules(found)
+    prefs = save_model(preferences.from_rules(found))
     sigs = preferences.signatures(relation, attrs)
-    orders = ordering.greedy(preferences.edges(prefs, sigs, attrs, combine, use_degree), sigs)
+    orders = save_model(ordering.greedy(preferences.edges(prefs, sigs, attrs, combine, use_degree), sigs))
     ids, d = clustering.matrix(clustering.vectors(orders))
     if not ids:
         raise ValueError("no preference reaches the confidence asked for")

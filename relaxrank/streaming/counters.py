@@ -2,16 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """Folder for checkpoints and results that all executors see; a local one only where none is set."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="relaxrank-")).rstrip("/")
+from relaxrank.sources.staging import shared_dir
 
 
 def source(spark: SparkSession, sf_dir: str, delay: str = "10 minutes") -> DataFrame:
