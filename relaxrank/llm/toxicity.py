@@ -25,6 +25,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from relaxrank.llm.common import staged
+
 _LETTERS = bytes(i if i >= 0x80 or 0x61 <= i <= 0x7A else 32 for i in range(256))
 #: A word longer than this is cut into windows of this many bytes.
 LONGEST = 48
@@ -129,12 +131,12 @@ def _fit(features: list[tuple[int, int]], labels: list[int], ridge: float = 1.0)
 
 
 def learn(train: DataFrame, *, text: str = "text", label: str = "label", base_bytes: int = 32 << 10, lexicon_bytes: int = 8192, min_contexts: int = 5, min_ratio: float = 8.0, max_fit_rows: int = 6000) -> Model:
-    """Learn from labelled rows (text, label 0 or 1; nulls are left out). ``train`` is read three times; give it bounded.
+    """Learn from labelled rows (text, label 0 or 1; nulls are left out). ``train`` is read once and written; give it bounded.
 
     A word's weight is the number of texts of a class that use it in a context (previous word, word, next word) which no
     other text has, so copies and near copies of one text don't add up, and one long text counts once.
     """
-    rows = train.where(F.col(text).isNotNull() & F.col(label).isin(0, 1)).select(F.col(text).alias("text"), F.col(label).cast("int").alias("label"))
+    rows = staged(train.where(F.col(text).isNotNull() & F.col(label).isin(0, 1)).select(F.col(text).alias("text"), F.col(label).cast("int").alias("label")))
     size = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     if len(size) < 2:
         return Model(prior=float(size and max(size) or 0))
@@ -144,7 +146,7 @@ def learn(train: DataFrame, *, text: str = "text", label: str = "label", base_by
     spans = F.transform(F.sequence(F.lit(1), n), lambda i: F.struct(F.element_at("w", i).alias("word"), F.xxhash64(F.when(i > 1, F.element_at("w", i - 1)), F.element_at("w", i), F.when(i < n, F.element_at("w", i + 1))).alias("at")))
     met = words.select("label", "of", F.explode(spans).alias("s")).select("label", "of", "s.*").where(F.col("word") != "")
     own = met.groupBy("word", "at").agg(F.min("of").alias("of"), F.max("of").alias("other"), F.max("label").alias("label")).where("of = other")
-    counts = own.groupBy("word", "of").agg(F.max("label").alias("label")).groupBy("word").agg(F.count_if(F.col("label") == 1).alias("toxic"), F.count_if(F.col("label") == 0).alias("ordinary"))
+    counts = staged(own.groupBy("word", "of").agg(F.max("label").alias("label")).groupBy("word").agg(F.count_if(F.col("label") == 1).alias("toxic"), F.count_if(F.col("label") == 0).alias("ordinary")))
     odds = float(size[1]) / float(size[0])
     ratio = (F.col("toxic") + 0.0) / ((F.col("ordinary") + 0.5) * odds)
     found = counts.where((F.col("toxic") >= min_contexts) & (ratio >= min_ratio)).orderBy(F.desc("toxic"), "word").limit(lexicon_bytes // 4).collect()
@@ -204,7 +206,7 @@ def scorer(model: Model):
     return F.pandas_udf(run, "double")
 
 
-def labelled(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str = "text", label: str = "toxic", max_rows: int = 20_000) -> DataFrame:
+def labelled(docs: DataFrame, labels: DataFrame, *, doc_id: str = "doc_id", text: str = "text", label: str = "toxic", max_rows: int = 6000) -> DataFrame:
     """At most about ``max_rows`` labelled texts, drawn by a hash of the id: the one bounded sample that is learnt from."""
     known = labels.where(F.col(label).isNotNull() & F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("__id"), F.col(label).alias("label"))
     share = _share(known.count(), max_rows)
