@@ -79,6 +79,10 @@ class Gauge:
         return best
 
     def toxic(self, word: bytes) -> bool:
+        if len(word) <= LONGEST:  # most words need too many bytes under the toxic dictionary, whatever the other says
+            own = self.before + b" " + word + b" " + self.after
+            most = len(self.sizes[1](own))
+            return most - self.empty <= self.model.residue and len(self.sizes[0](own)) - most >= self.model.threshold
         saved, needed = self.measure(word)
         return saved >= self.model.threshold and needed <= self.model.residue
 
