@@ -98,28 +98,35 @@ def cluster_noise(spark: SparkSession, algorithms: dict, n: int = 300, m: int =
 def order_accuracy(spark: SparkSession, n: int = 50, trials: int = 20, wrong: float = 0.2, seed: int = 3) -> DataFrame:
     """Accuracy of orders from preferences with and without degrees, averaged over planted orders.
 
-    Preferences assert pairs of a hidden order; a share of them is the wrong way round, with a smaller degree.
+    ``n`` rows take the values of one attribute, as few values as ``preferences`` statements about pairs of them need.
+    Values have hidden shares of a workload; a statement prefers the more frequent one with the degree that mining
+    gives it. For a part ``wrong`` of the pairs the opposite is stated too, with what is left of the degree. The right
+    order is by hidden share; rows of one value follow one another by key in all orders.
     """
     rows = []
     for p in range(10, 101, 10):
+        v = next(k for k in range(2, n) if k * (k - 1) / 2 * (1 + wrong) >= p)
+        counts = np.bincount(np.arange(n) % v)
+        keys = np.split(np.arange(n), np.cumsum(counts)[:-1])
         got = {True: 0.0, False: 0.0}
         for trial in range(trials):
             rng = np.random.default_rng([seed, p, trial])
-            # Pairs that a hidden order of the items asserted puts in order; items beyond them have no place.
-            place = rng.permutation(n)
-            with_degree, blind = np.zeros((n, n)), np.zeros((n, n))
-            for _ in range(p * n // 10):
-                a, b = rng.choice(n, 2, replace=False)
-                if place[a] > place[b]:
-                    a, b = b, a
-                degree = rng.uniform(0.6, 1.0)
+            share = rng.uniform(0.05, 1.0, v)
+            pairs = [(i, j) for i in range(v) for j in range(v) if share[i] > share[j]]
+            stated = []
+            for k in rng.permutation(len(pairs)):
+                a, b = pairs[k]
+                degree = share[a] / (share[a] + share[b])
+                stated.append((a, b, degree))
                 if rng.random() < wrong:
-                    a, b, degree = b, a, 1 - degree
+                    stated.append((b, a, 1 - degree))
+            with_degree, blind = np.zeros((v, v)), np.zeros((v, v))
+            for a, b, degree in stated[:p]:
                 with_degree[a, b] += degree
                 blind[a, b] += 1.0
-            truth = np.argsort(place)
+            truth = np.concatenate([keys[g] for g in np.argsort(-share)])
             for use, w in ((True, with_degree), (False, blind)):
-                turns = ordering.greedy_turns(w, np.ones(n, int))
-                got[use] += float((np.array(turns) == truth).mean()) / trials
+                order = np.concatenate([keys[g] for g in ordering.greedy_turns(w, counts)])
+                got[use] += float((order == truth).mean()) / trials
         rows.append((p, got[True], got[False]))
     return spark.createDataFrame(rows, "preferences int, degree_aware double, degree_blind double")

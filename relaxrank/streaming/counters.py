@@ -47,3 +47,28 @@ def av_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Value counts with sums, from which frequencies and bandwidths follow without another scan."""
     stream = source(spark, sf_dir)
     return run(stream.groupBy(F.col("event_type").alias("value")).agg(F.count("*").alias("cnt"), F.round(F.sum("value"), 4).alias("s1")))
+
+
+def sliding(spark: SparkSession, sf_dir: str, width: str = "2 hours", step: str = "1 hour") -> DataFrame:
+    """Counts per kind of event and window that overlaps its neighbours."""
+    counted = source(spark, sf_dir).groupBy(F.window("ts", width, step), "event_type").agg(F.count("*").alias("cnt"))
+    start = F.date_format(F.col("window.start"), "yyyy-MM-dd HH:mm:ss").alias("start")
+    return run(counted.select("event_type", start, "cnt"))
+
+
+def sessions(spark: SparkSession, sf_dir: str, gap: str = "30 minutes") -> DataFrame:
+    """Events per user and session, which ends where nothing follows within ``gap``."""
+    counted = source(spark, sf_dir).groupBy(F.session_window("ts", gap), "user_id").agg(F.count("*").alias("cnt"))
+    start = F.date_format(F.col("session_window.start"), "yyyy-MM-dd HH:mm:ss.SSSSSS").alias("start")
+    return run(counted.select("user_id", start, "cnt"))
+
+
+def dedup(spark: SparkSession, sf_dir: str, key: str = "event_id") -> DataFrame:
+    """Events once per key, as far apart as the watermark lets them be."""
+    return run(source(spark, sf_dir).dropDuplicatesWithinWatermark([key]).select("event_id", "event_type"), "append")
+
+
+def moments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Count, sum and sum of squares per kind of event; sums of two parts of a stream add up."""
+    stream = source(spark, sf_dir).groupBy(F.col("event_type").alias("value"))
+    return run(stream.agg(F.count("value").alias("n"), F.sum("value").alias("s1"), F.sum(F.col("value") * F.col("value")).alias("s2")))
