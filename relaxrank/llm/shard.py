@@ -110,19 +110,19 @@ def kd_shards(df: DataFrame, dims: list[str], shards: int, tolerance: float = 0.
     while any(n > 1 for n in sizes.values()):
         open_nodes = {n: k for n, k in sizes.items() if k > 1}
         widest, weight = _choose(cur, dims, open_nodes, ranges)
+        if not widest:  # no rows left to divide
+            break
         sizes = {n: k for n, k in sizes.items() if k == 1}
         goal = {n: weight[n] * (open_nodes[n] // 2) / open_nodes[n] for n in widest}
         cut = _cuts(cur, dims, widest, weight, goal, slack)
         step = [Split(n, open_nodes[n], open_nodes[n] // 2, widest[n], cut[n]) for n in sorted(widest)]
         for s in step:
             sizes[2 * s.node], sizes[2 * s.node + 1] = s.left, s.shards - s.left
-        key_of = F.coalesce(*[F.when(_mapping({s.node: 1 for s in step if s.dim == d}, F.col("node"), F.lit(0).cast("long")) == 1, F.col(f"key_{d}")) for d in dims]) if step else F.lit(None).cast("long")
+        key_of = F.coalesce(*[F.when(_mapping({s.node: 1 for s in step if s.dim == d}, F.col("node"), F.lit(0).cast("long")) == 1, F.col(f"key_{d}")) for d in dims])
         cut_of = _mapping({s.node: s.cut for s in step}, F.col("node"), F.lit(None).cast("long"))
         child = 2 * F.col("node") + F.when(key_of < cut_of, 0).otherwise(1)
         cur = cur.withColumn("node", F.when(cut_of.isNull(), F.col("node")).otherwise(child).cast("long"))
         splits += step
-        if not widest:
-            break
     order = {n: i for i, n in enumerate(sorted(sizes, key=lambda n: bin(n)[3:]))}
     return cur.withColumn("shard", _mapping(order, F.col("node"), F.lit(0).cast("long")).cast("int")).drop("node", *[f"key_{d}" for d in dims]), splits
 
