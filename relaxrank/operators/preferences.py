@@ -43,13 +43,17 @@ def rules(tx: DataFrame, min_support: int = 1, min_conf: float = 0.2, max_ctx: i
 
     spread = tx.select("items", F.explode(contexts(F.col("items"))).alias("context"))
     name = F.array_join("context", "&")
-    totals = spread.groupBy(name.alias("context_id")).agg(F.count("*").alias("ctx_cnt"))
+    totals = spread.groupBy(name.alias("context_id")).agg(F.count("*").alias("ctx_cnt")) if max_ctx > 1 else frequent.withColumnRenamed("item", "context_id")
     totals = totals.where(F.col("ctx_cnt") >= min_support)
-    used = F.transform("context", attr)
-    heads = spread.select(
-        name.alias("context_id"),
-        F.explode(F.filter("items", lambda x: ~F.array_contains(used, attr(x)))).alias("item"),
-    )
+    if max_ctx == 1:  # plain columns, compiled, where the general case works on arrays
+        heads = tx.select("items", F.explode("items").alias("context_id")).select("context_id", F.explode("items").alias("item"))
+        heads = heads.where(attr(F.col("context_id")) != attr(F.col("item")))
+    else:
+        used = F.transform("context", attr)
+        heads = spread.select(
+            name.alias("context_id"),
+            F.explode(F.filter("items", lambda x: ~F.array_contains(used, attr(x)))).alias("item"),
+        )
     counted = heads.groupBy("context_id", "item").agg(F.count("*").alias("support"))
     counted = counted.where(F.col("support") >= min_support).join(frequent.select("item"), "item", "left_semi")
     return (
