@@ -162,18 +162,16 @@ def pivot_flags(spark, d) -> DataFrame:
 
 # --- windows ---
 
-_SEGMENT = Window.partitionBy("c_mktsegment").orderBy(F.desc("c_acctbal"), "c_custkey")
-
-
 @register(
     "win_ranking",
     """SELECT c_custkey, row_number() OVER w AS rn, dense_rank() OVER w AS dr, ntile(4) OVER w AS quarter, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd
   FROM customer WINDOW w AS (PARTITION BY c_mktsegment ORDER BY c_acctbal DESC, c_custkey)""",
 )
 def win_ranking(spark, d) -> DataFrame:
+    by = Window.partitionBy("c_mktsegment").orderBy(F.desc("c_acctbal"), "c_custkey")
     return table(spark, d, "customer").select(
-        "c_custkey", F.row_number().over(_SEGMENT).alias("rn"), F.dense_rank().over(_SEGMENT).alias("dr"), F.ntile(4).over(_SEGMENT).alias("quarter"),
-        F.round(F.percent_rank().over(_SEGMENT), 6).alias("pr"), F.round(F.cume_dist().over(_SEGMENT), 6).alias("cd"),
+        "c_custkey", F.row_number().over(by).alias("rn"), F.dense_rank().over(by).alias("dr"), F.ntile(4).over(by).alias("quarter"),
+        F.round(F.percent_rank().over(by), 6).alias("pr"), F.round(F.cume_dist().over(by), 6).alias("cd"),
     )
 
 
