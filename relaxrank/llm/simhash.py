@@ -14,14 +14,14 @@ most n - 1 links per entry it shares, and components stay whole.
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from relaxrank.llm.common import fresh, staged
@@ -313,14 +313,47 @@ def _shingle_set(words: int):
     return F.pandas_udf(run, "array<long>")
 
 
+def confirmed_components(met: DataFrame, confirm: Callable[[DataFrame], DataFrame], most: int = 1024) -> DataFrame:
+    """(node, root) of the components of all links that ``confirm`` keeps of the pairs (src, dst) under one key of ``met``
+    (key, node).
+
+    Every pair under a key is given to ``confirm``, unless confirmed links connect it already. The nodes of a key are
+    numbered; a round pairs the next block of them (1, 4, 16, up to ``most``) with all later ones, and a key ends when
+    those that it has left are of one component. So a group of alike nodes takes about one pair a node and key, and only
+    nodes that share keys without being alike take all their pairs.
+    """
+    of = Window.partitionBy("key")
+    left = met.withColumns({"n": F.count("*").over(of), "nth": F.row_number().over(of.orderBy("node"))}).where("n > 1")
+    left = staged(left.select("key", "node", "nth", F.col("node").alias("root")))
+    roots, tried = None, None
+    end, step = 1, 1
+    while left.limit(1).count():
+        end += step
+        first = left.where(F.col("nth") < end).select("key", F.col("node").alias("a"), F.col("nth").alias("i"), F.col("root").alias("ra"))
+        later = left.select("key", F.col("node").alias("b"), F.col("nth").alias("j"), F.col("root").alias("rb"))
+        pairs = first.join(later, "key").where("i < j AND ra <> rb").select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+        pairs = staged(pairs if tried is None else pairs.join(tried, ["src", "dst"], "left_anti"))
+        tried = pairs if tried is None else tried.unionByName(pairs)
+        found = confirm(pairs)
+        if roots is not None:
+            found = found.unionByName(roots.where("node <> root").select(F.col("node").alias("src"), F.col("root").alias("dst")))
+        roots = staged(components(found))
+        rest = left.where(F.col("nth") >= end).select("key", "node", "nth").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        rest = rest.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of)}).where("low <> high")
+        left = staged(rest.select("key", "node", "nth", "root"), left)
+        step = min(most, 4 * step)
+    return roots if roots is not None else left.select("node", "root")
+
+
 def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8, fingerprint_words: int = 2) -> DataFrame:
     """(doc_id, mark) of every document that goes so that one of each group of near copies stays, the one with the
     smallest id. ``mark`` is xxhash64 of the text.
 
     Texts that are equal after normalising are one node. Candidates come from 189 bits of fingerprints over short
     shingles, which few edits move, in nine segments with one error each: within 17 bits none is missed, and further
-    out segments still meet by chance. Each candidate link is verified: the two sets of ``words``-word shingles must
-    have a Jaccard similarity of at least ``similarity``. Groups are the components of verified links.
+    out segments still meet by chance. Every candidate that verified links do not connect yet is verified: the two sets
+    of ``words``-word shingles must have a Jaccard similarity of at least ``similarity``. Groups are the components of
+    verified links.
     """
     own = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(text).alias("mark"), F.col(text).alias("text"))
     marked = staged(own.select("doc_id", "mark", _wide(fingerprint_words)("text").alias("f")).select("doc_id", "mark", "f.*").withColumn("node", F.xxhash64("tk")))
@@ -350,15 +383,20 @@ def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
 
     fields = ", ".join(f"w{i} long" for i in range(WIDE))
     table = nodes.select("node", *[f"w{i}" for i in range(WIDE)]).mapInArrow(emit, f"key long, node long, {fields}")
-    candidates = staged(table.repartition("key").sortWithinPartitions("key").mapInArrow(link_runs(FAR, WIDE, ids=True), "src long, dst long").distinct())
-    ends = candidates.select(F.explode(F.array("src", "dst")).alias("end")).distinct()
-    at = nodes.join(ends, nodes.node == ends.end).select("end", "least.doc_id", "least.mark")
+    met = staged(table)
+    wide = nodes.select("node", *[f"w{i}" for i in range(WIDE)])
+    apart = sum((F.bit_count(F.col(f"x.w{i}").bitwiseXOR(F.col(f"y.w{i}"))) for i in range(WIDE)), F.lit(0))
+    at = nodes.select("node", "least.doc_id", "least.mark")
     texts = own.join(at.withColumnsRenamed({"doc_id": "d", "mark": "m"}), (F.col("mark") == F.col("m")) & F.col("doc_id").eqNullSafe(F.col("d")))
-    sets = staged(texts.select("end", _shingle_set(words)(F.coalesce("text", F.lit(""))).alias("s")).dropDuplicates(["end"]))
-    both = candidates.join(sets.select(F.col("end").alias("src"), F.col("s").alias("x")), "src").join(sets.select(F.col("end").alias("dst"), F.col("s").alias("y")), "dst")
-    shared = F.size(F.array_intersect("x", "y"))
-    alike = F.coalesce(F.try_divide(shared, F.size("x") + F.size("y") - shared), F.lit(1.0)) >= similarity
-    roots = components(both.where(alike).select("src", "dst"))
+    sets = staged(texts.select("node", _shingle_set(words)(F.coalesce("text", F.lit(""))).alias("s")).dropDuplicates(["node"]))
+
+    def alike(pairs: DataFrame) -> DataFrame:
+        near = pairs.join(wide.alias("x"), F.col("src") == F.col("x.node")).join(wide.alias("y"), F.col("dst") == F.col("y.node")).where(apart <= FAR).select("src", "dst")
+        both = near.join(sets.select(F.col("node").alias("src"), F.col("s").alias("x")), "src").join(sets.select(F.col("node").alias("dst"), F.col("s").alias("y")), "dst")
+        shared = F.size(F.array_intersect("x", "y"))
+        return both.where(F.coalesce(F.try_divide(shared, F.size("x") + F.size("y") - shared), F.lit(1.0)) >= similarity).select("src", "dst")
+
+    roots = confirmed_components(met.select("key", "node"), alike)
     of = nodes.join(roots.withColumnRenamed("node", "n"), F.col("node") == F.col("n"), "left").select("node", F.coalesce("root", "node").alias("root"), "least")
     stays = of.groupBy("root").agg(F.min("least").alias("stays"))
     named = of.join(stays, "root").select(F.col("node").alias("n"), "stays")

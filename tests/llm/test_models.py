@@ -82,6 +82,35 @@ def test_near_copies_leave_no_similar_pair(spark):
     for i in set(sets) - kept:  # what goes has a like among all documents
         assert any(j != i and (sets[i] == sets[j] or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])) for j in sets)
 
+def _kept_by_brute_force(texts):
+    """Smallest index of each component of five-word Jaccard similarity 0.8 or more."""
+    sets = [{" ".join(t.split()[k : k + 5]) for k in range(max(1, len(t.split()) - 4))} for t in texts]
+    root = list(range(len(texts)))
+    for a in range(len(texts)):
+        for b in range(a):
+            if len(sets[a] & sets[b]) / len(sets[a] | sets[b]) >= 0.8:
+                low, high = sorted((root[a], root[b]))
+                root = [low if r == high else r for r in root]
+    return set(root)
+
+
+def _kept(spark, texts):
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    return {r["doc_id"] for r in simhash.drop_near_copies(docs).select("doc_id").collect()}
+
+
+def test_near_copies_of_one_template_are_all_verified(spark):
+    rng = np.random.default_rng(5)
+    template, texts = [f"t{i}" for i in range(300)], []
+    for i in range(80):
+        own = list(template)
+        for k in range(int(rng.integers(2, 8))):
+            own[int(rng.integers(0, 300))] = f"x{i}y{k}"
+        texts.append(" ".join(own))
+    want = _kept_by_brute_force(texts)
+    assert 1 < len(want) < len(texts)
+    assert _kept(spark, texts) == want
+
 
 @pytest.mark.parametrize("name", [n for n in queries.QUERIES])
 def test_empty_tables_give_empty_results(spark, tmp_path, name):
