@@ -14,6 +14,7 @@ most n - 1 links per entry it shares, and components stay whole.
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Callable, Iterator
 from itertools import combinations
 
@@ -277,126 +278,126 @@ def near_components(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-#: For near copies: fingerprint words of 64 bits, segments of each, and bits allowed to differ over all of them.
-WIDE, PARTS, FAR = 3, 3, 36
+#: Greatest chance that two texts of just the wanted similarity share no key, and the most keys of a text.
+MISS, MOST_KEYS = 1e-7, 48
 
 
-def wide_fingerprint(text: str | None, words: int = 2) -> tuple[bytes, list[int]]:
-    """(half the SHA-256 of the normalised text, ``WIDE`` fingerprint words) over shingles of ``words`` words."""
-    own = b" ".join(text.encode("utf-8", "surrogatepass").lower().split()) if text else b""
-    out = []
-    for w in range(WIDE):
-        total, n = np.zeros(64, dtype=np.int64), 0
-        for block in shingle_hashes(text, words, 42 + w):
-            total += bit_counts(block)
-            n += len(block) // 8
-        out.append(int.from_bytes(np.packbits(2 * total > n).tobytes(), "big", signed=True) if n else 0)
-    return hashlib.sha256(own).digest()[:16], out
+def bands(similarity: float) -> tuple[int, int]:
+    """(keys, minima in each) by which texts of ``similarity`` or more share a key but for a chance of ``MISS``: sets of
+    that Jaccard similarity have one minimum in common with just this chance, whatever the edits are."""
+    if similarity <= 0:
+        raise ValueError("near copies need a similarity above 0")
+    if similarity >= 1:
+        return 1, 1
+    keys = [math.ceil(math.log(MISS) / math.log1p(-(similarity**r))) for r in range(1, 9)]
+    r = max([r for r, k in enumerate(keys, 1) if k <= MOST_KEYS], default=1)
+    return keys[r - 1], r
+
+
+def min_keys(hashes: np.ndarray, keys: int, rows: int) -> np.ndarray:
+    """Keys of a set of uint64 hashes: each mixes ``rows`` minima, every one under a multiplier of its own."""
+    rng = np.random.default_rng(42)
+    turn, mix = (rng.integers(0, 1 << 63, keys * rows, dtype=np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(2))
+    least = np.full(keys * rows, np.iinfo(np.uint64).max, dtype=np.uint64)
+    for lo in range(0, len(hashes), 512):
+        np.minimum(least, (hashes[lo : lo + 512, None] * turn).min(axis=0), out=least)
+    least ^= least >> np.uint64(32)
+    return (least * mix).reshape(keys, rows).sum(axis=1, dtype=np.uint64)
+
 
+def _marks(words: int, keys: int, rows: int):
+    """Half the SHA-256 of the normalised text, how many distinct shingles it has, and its keys (none without words)."""
 
-def _wide(words: int):
     def run(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in parts:
-            found = [wide_fingerprint(t if isinstance(t, str) else None, words) for t in texts]
-            yield pd.DataFrame([(k, *f) for k, f in found], columns=["tk", *[f"w{i}" for i in range(WIDE)]])
+            out = []
+            for t in texts:
+                t = t if isinstance(t, str) else ""
+                own = b" ".join(t.encode("utf-8", "surrogatepass").lower().split())
+                found = _shingles(t, words)
+                out.append((hashlib.sha256(own).digest()[:16], len(found), min_keys(found, keys, rows).view(np.int64).tolist() if len(found) else []))
+            yield pd.DataFrame(out, columns=["tk", "size", "keys"])
 
     run.__annotations__ = {"parts": Iterator[pd.Series], "return": Iterator[pd.DataFrame]}
-    return F.pandas_udf(run, "tk binary, " + ", ".join(f"w{i} long" for i in range(WIDE)))
+    return F.pandas_udf(run, "tk binary, size long, keys array<long>")
+
+
+def _shingles(text: str | None, words: int) -> np.ndarray:
+    """The distinct shingle hashes, sorted."""
+    return np.unique(np.frombuffer(b"".join(shingle_hashes(text, words)), ">u8").astype(np.uint64))
 
 
 def _shingle_set(words: int):
     def run(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in parts:
-            yield pd.Series([np.unique(np.frombuffer(b"".join(shingle_hashes(t, words)), ">u8")).astype(np.uint64).view(np.int64).tolist() for t in texts], dtype=object)
+            yield pd.Series([_shingles(t, words).view(np.int64).tolist() for t in texts], dtype=object)
 
     run.__annotations__ = {"parts": Iterator[pd.Series], "return": Iterator[pd.Series]}
     return F.pandas_udf(run, "array<long>")
 
 
-def confirmed_components(met: DataFrame, confirm: Callable[[DataFrame], DataFrame], most: int = 1024) -> DataFrame:
+def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame], similarity: float, most: int = 1024) -> DataFrame:
     """(node, root) of the components of all links that ``confirm`` keeps of the pairs (src, dst) under one key of ``met``
-    (key, node).
+    (key, node, size).
 
-    Every pair under a key is given to ``confirm``, unless confirmed links connect it already. The nodes of a key are
-    numbered; a round pairs the next block of them (1, 4, 16, up to ``most``) with all later ones, and a key ends when
-    those that it has left are of one component. So a group of alike nodes takes about one pair a node and key, and only
-    nodes that share keys without being alike take all their pairs.
+    Every pair under a key is given to ``confirm``, unless confirmed links connect it already or the sizes alone keep its
+    similarity down. The nodes of a key are numbered; a round pairs the next block of them (1, 4, 16, up to ``most``)
+    with all later ones, and a key ends when those that it has left are of one component. So a group of alike nodes takes
+    about one pair a node and key, and only nodes that share keys without being alike take all their pairs. ``sets_of``
+    gives what ``confirm`` compares, for (node) of all nodes that share a key.
     """
     of = Window.partitionBy("key")
     left = met.withColumns({"n": F.count("*").over(of), "nth": F.row_number().over(of.orderBy("node"))}).where("n > 1")
-    left = staged(left.select("key", "node", "nth", F.col("node").alias("root")))
-    roots, tried = None, None
+    left = staged(left.select("key", "node", "size", "nth", F.col("node").alias("root")))
+    sets, roots, tried = None, None, None
     end, step = 1, 1
     while left.limit(1).count():
+        sets = sets or staged(sets_of(left.select("node").distinct()))
         end += step
-        first = left.where(F.col("nth") < end).select("key", F.col("node").alias("a"), F.col("nth").alias("i"), F.col("root").alias("ra"))
-        later = left.select("key", F.col("node").alias("b"), F.col("nth").alias("j"), F.col("root").alias("rb"))
-        pairs = first.join(later, "key").where("i < j AND ra <> rb").select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+        first = left.where(F.col("nth") < end).select("key", F.col("node").alias("a"), F.col("nth").alias("i"), F.col("root").alias("ra"), F.col("size").alias("na"))
+        later = left.select("key", F.col("node").alias("b"), F.col("nth").alias("j"), F.col("root").alias("rb"), F.col("size").alias("nb"))
+        close = F.least("na", "nb") / F.greatest("na", "nb") >= similarity
+        pairs = first.join(later, "key").where("i < j AND ra <> rb").where(close).select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
         pairs = staged(pairs if tried is None else pairs.join(tried, ["src", "dst"], "left_anti"))
         tried = pairs if tried is None else tried.unionByName(pairs)
-        found = confirm(pairs)
+        found = confirm(pairs, sets)
         if roots is not None:
             found = found.unionByName(roots.where("node <> root").select(F.col("node").alias("src"), F.col("root").alias("dst")))
         roots = staged(components(found))
-        rest = left.where(F.col("nth") >= end).select("key", "node", "nth").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        rest = left.where(F.col("nth") >= end).select("key", "node", "size", "nth").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
         rest = rest.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of)}).where("low <> high")
-        left = staged(rest.select("key", "node", "nth", "root"), left)
+        left = staged(rest.select("key", "node", "size", "nth", "root"), left)
         step = min(most, 4 * step)
     return roots if roots is not None else left.select("node", "root")
 
 
-def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8, fingerprint_words: int = 2) -> DataFrame:
+def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
     """(doc_id, mark) of every document that goes so that one of each group of near copies stays, the one with the
     smallest id. ``mark`` is xxhash64 of the text.
 
-    Texts that are equal after normalising are one node. Candidates come from 189 bits of fingerprints over short
-    shingles, which few edits move, in nine segments with one error each: within 17 bits none is missed, and further
-    out segments still meet by chance. Every candidate that verified links do not connect yet is verified: the two sets
-    of ``words``-word shingles must have a Jaccard similarity of at least ``similarity``. Groups are the components of
-    verified links.
+    Texts that are equal after normalising are one node. Candidates are the pairs that share one of the keys of
+    ``bands``, made of minima over the set of a text's distinct ``words``-word shingles: of pairs with a Jaccard
+    similarity of ``similarity`` a share of ``MISS`` is missed, of more similar ones less. Every candidate that verified
+    links do not connect yet is verified: the similarity of the two sets must be at least ``similarity``. Groups are the
+    components of verified links.
     """
     own = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(text).alias("mark"), F.col(text).alias("text"))
-    marked = staged(own.select("doc_id", "mark", _wide(fingerprint_words)("text").alias("f")).select("doc_id", "mark", "f.*").withColumn("node", F.xxhash64("tk")))
-    nodes = marked.groupBy("node").agg(*[F.first(f"w{i}").alias(f"w{i}") for i in range(WIDE)], F.min(F.struct("doc_id", "mark")).alias("least"))
+    marked = staged(own.select("doc_id", "mark", _marks(words, *bands(similarity))("text").alias("f")).select("doc_id", "mark", "f.*").withColumn("node", F.xxhash64("tk")))
+    nodes = marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys"), F.min(F.struct("doc_id", "mark")).alias("least"))
     nodes = staged(nodes)
-    width = 64 // PARTS
+    met = nodes.select("node", "size", F.posexplode("keys").alias("band", "key")).select(F.xxhash64("band", "key").alias("key"), "node", "size")
 
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
-            fps = [batch.column(1 + i).to_numpy(zero_copy_only=False).view(np.uint64) for i in range(WIDE)]
-            for lo in range(0, len(ids), 4096):
-                at = np.arange(lo, min(lo + 4096, len(ids)))
-                keys, rows = [], []
-                for w in range(WIDE):
-                    for p in range(PARTS):
-                        value = (fps[w][at] >> np.uint64(p * width)) & np.uint64((1 << width) - 1)
-                        tag = np.uint64((w * PARTS + p) << 33)
-                        keys.append(value | tag)
-                        rows.append(at)
-                        for mask, top in ball(width, 1):
-                            asks = value & np.uint64(top) == 0
-                            keys.append((value[asks] ^ np.uint64(mask)) | tag)
-                            rows.append(at[asks])
-                row = np.concatenate(rows)
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(keys).view(np.int64)), pa.array(ids[row]), *[pa.array(f.view(np.int64)[row]) for f in fps]], names=["key", "node", *[f"w{i}" for i in range(WIDE)]])
-
-    fields = ", ".join(f"w{i} long" for i in range(WIDE))
-    table = nodes.select("node", *[f"w{i}" for i in range(WIDE)]).mapInArrow(emit, f"key long, node long, {fields}")
-    met = staged(table)
-    wide = nodes.select("node", *[f"w{i}" for i in range(WIDE)])
-    apart = sum((F.bit_count(F.col(f"x.w{i}").bitwiseXOR(F.col(f"y.w{i}"))) for i in range(WIDE)), F.lit(0))
-    at = nodes.select("node", "least.doc_id", "least.mark")
-    texts = own.join(at.withColumnsRenamed({"doc_id": "d", "mark": "m"}), (F.col("mark") == F.col("m")) & F.col("doc_id").eqNullSafe(F.col("d")))
-    sets = staged(texts.select("node", _shingle_set(words)(F.coalesce("text", F.lit(""))).alias("s")).dropDuplicates(["node"]))
-
-    def alike(pairs: DataFrame) -> DataFrame:
-        near = pairs.join(wide.alias("x"), F.col("src") == F.col("x.node")).join(wide.alias("y"), F.col("dst") == F.col("y.node")).where(apart <= FAR).select("src", "dst")
-        both = near.join(sets.select(F.col("node").alias("src"), F.col("s").alias("x")), "src").join(sets.select(F.col("node").alias("dst"), F.col("s").alias("y")), "dst")
+    def sets_of(ends: DataFrame) -> DataFrame:
+        at = nodes.join(ends, "node").select("node", F.col("least.doc_id").alias("d"), F.col("least.mark").alias("m"))
+        texts = own.join(at, (F.col("mark") == F.col("m")) & F.col("doc_id").eqNullSafe(F.col("d")))
+        return texts.select("node", _shingle_set(words)(F.coalesce("text", F.lit(""))).alias("s")).dropDuplicates(["node"])
+
+    def alike(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+        both = pairs.join(sets.select(F.col("node").alias("src"), F.col("s").alias("x")), "src").join(sets.select(F.col("node").alias("dst"), F.col("s").alias("y")), "dst")
         shared = F.size(F.array_intersect("x", "y"))
-        return both.where(F.coalesce(F.try_divide(shared, F.size("x") + F.size("y") - shared), F.lit(1.0)) >= similarity).select("src", "dst")
+        return both.where(shared / (F.size("x") + F.size("y") - shared) >= similarity).select("src", "dst")
 
-    roots = confirmed_components(met.select("key", "node"), alike)
+    roots = confirmed_components(met, sets_of, alike, similarity)
     of = nodes.join(roots.withColumnRenamed("node", "n"), F.col("node") == F.col("n"), "left").select("node", F.coalesce("root", "node").alias("root"), "least")
     stays = of.groupBy("root").agg(F.min("least").alias("stays"))
     named = of.join(stays, "root").select(F.col("node").alias("n"), "stays")

@@ -112,6 +112,25 @@ def test_near_copies_of_one_template_are_all_verified(spark):
     assert _kept(spark, texts) == want
 
 
+def test_near_copies_cut_short_appended_and_repeating_are_found(spark):
+    texts = []
+    for i in range(60):
+        own = [f"d{i}w{k}" for k in range(104)]
+        more = [f"d{i}m{k}" for k in range(25)]
+        texts += [" ".join(own), " ".join([*own, *more] if i % 3 == 0 else own[:84] if i % 3 == 1 else own + own[:5] * 60)]
+    assert _kept(spark, texts) == _kept_by_brute_force(texts) == set(range(0, 120, 2))
+
+
+def test_near_copy_keys_miss_no_more_than_stated():
+    assert all((1 - s**r) ** k <= simhash.MISS for s in (0.3, 0.5, 0.8, 0.9, 0.99) for k, r in [simhash.bands(s)])
+    rng = np.random.default_rng(8)
+    missed, (k, r) = 0, simhash.bands(0.8)
+    for _ in range(500):
+        x = rng.integers(0, 1 << 64, 100, dtype=np.uint64)
+        missed += not np.any(simhash.min_keys(x[:90], k, r) == simhash.min_keys(x[10:], k, r))
+    assert missed == 0
+
+
 @pytest.mark.parametrize("name", [n for n in queries.QUERIES])
 def test_empty_tables_give_empty_results(spark, tmp_path, name):
     for table in ("documents", "labels", "benchmark", "embeddings", "pages"):
