@@ -81,8 +81,10 @@ def dependency_similarity(query: Query, weights: dict[str, float], known: dict[s
     return out
 
 
-def dependency_relax(df: DataFrame, r: Relaxation, weights: dict[str, float], threshold: float, steps: int = 1) -> DataFrame:
-    """Rows that miss at most ``steps`` conditions and are more similar than the threshold, in one scan."""
+def dependency_relax(df: DataFrame, r: Relaxation, weights: dict[str, float], threshold: float, steps: int | None = None) -> DataFrame:
+    """Rows that miss at most ``steps`` conditions (by default any number: one dropped, then pairs, up to all) and are
+    more similar than the threshold, in one scan: the union of all relaxations, whatever order they are taken in."""
+    steps = len(r.original.conditions) if steps is None else steps
     sim = dependency_similarity(r.original, weights, r.known)
     missed = F.lit(0)
     for c in r.original.conditions:

@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 
 from relaxrank.model import cat, num, where
-from relaxrank.operators import clustering, metrics, ordering, preferences, ranking, relax, weights
+from relaxrank.operators import baselines, clustering, metrics, ordering, preferences, ranking, relax, weights
 
 
 def test_sub_thresholds_keep_the_sum():
@@ -140,3 +140,11 @@ def test_rewriting_is_sound(spark):
     df = spark.createDataFrame(rows, "a string, b string, x double")
     r = relax.rewrite(df, where(cat("a", "a1"), num("x", "=", 0.3)), 0.7, ["a", "b"])
     assert relax.answer(df, r).where("similarity < 0.7 - 1e-9").count() == 0
+
+
+def test_dependency_baseline_relaxes_more_than_one_condition(spark):
+    df = spark.createDataFrame([("v", 1.0, 1.0), ("v", 1.01, 1.01), ("v", 9.0, 9.0), ("w", 1.01, 1.01)], "a string, x double, y double")
+    q = where(cat("a", "v"), num("x", "=", 1.0), num("y", "=", 1.0))
+    r = relax.Relaxation(q, q, [0.2, 0.4, 0.4], [], {}, {})
+    got = baselines.dependency_relax(df, r, {"a": 0.2, "x": 0.4, "y": 0.4}, 0.7)
+    assert sorted((x["a"], x["x"]) for x in got.collect()) == [("v", 1.0), ("v", 1.01), ("w", 1.01)]
