@@ -80,7 +80,7 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "query_id int, method string, measure string, value double")
 
 
-def cluster_noise(spark: SparkSession, algorithms: dict, n: int = 300, m: int = 600, noises=(2, 8, 32, 128)) -> DataFrame:
+def cluster_noise(spark: SparkSession, algorithms: dict, n: int = 300, m: int = 600, noises=(2, 4, 8, 16, 32, 64, 128)) -> DataFrame:
     """Cost ratio and recovery of each algorithm over cluster counts and noise."""
     rows = []
     for l in (8, 16):

@@ -1,5 +1,6 @@
 """Worked examples and brute force for the methods that SQL does not check."""
 
+import inspect
 import itertools
 import math
 
@@ -8,6 +9,7 @@ import pytest
 
 from relaxrank.model import cat, num, where
 from relaxrank.operators import baselines, clustering, metrics, ordering, preferences, ranking, relax, weights
+from relaxrank.plans import study
 
 
 def test_sub_thresholds_keep_the_sum():
@@ -148,3 +150,7 @@ def test_dependency_baseline_relaxes_more_than_one_condition(spark):
     r = relax.Relaxation(q, q, [0.2, 0.4, 0.4], [], {}, {})
     got = baselines.dependency_relax(df, r, {"a": 0.2, "x": 0.4, "y": 0.4}, 0.7)
     assert sorted((x["a"], x["x"]) for x in got.collect()) == [("v", 1.0), ("v", 1.01), ("w", 1.01)]
+
+
+def test_cluster_noise_takes_all_published_levels():
+    assert inspect.signature(study.cluster_noise).parameters["noises"].default == (2, 4, 8, 16, 32, 64, 128)
