@@ -1,130 +1,124 @@
 """Sharding by a k-d tree over document metadata: every split is a distributed weighted median.
 
-A node is split along the dimension in which its documents spread widest (relative to the whole table's spread) at
-the value that leaves its bytes in the ratio of the shards on either side. The median is found by descending the bits
-of a 64-bit composite key (the dimension's value, then a hash of the text, then a hash of the id): each pass sums the
-bytes of up to 4096 ranges per open node, fewer where many nodes are open, so the driver sees at most 2^18 sums at a
-time and never a row.
+A node that is to become k shards is split along the dimension in which its documents spread widest (relative to the
+whole table's spread), where its bytes fall apart as the shards on either side do, and so on until each leaf is one
+shard. Several levels are settled in one round, all nodes side by side and without the driver:
 
-Equal texts have equal values and the same text hash, so they stay in one shard unless the cut would then miss its
-bytes by more than ``tolerance`` of a shard; only then does the id's hash divide the group.
+1. each node's bytes and the range of each dimension;
+2. its bytes by cell of a grid of at most ``CELLS`` over the dimensions; a cell is sliced further by the text's hash, into as many
+   slices as its share of ``SLICES`` asks for, so a node has a bounded number of slices of about equal bytes at most;
+3. per node, the tree over these slices down to ``FAN`` children, in one task of bounded size;
+4. documents meet their slice's child by a join.
+
+Only narrow rows (size, hashes, dimensions) take part, written between rounds. Documents in the cell that a median falls
+into are told apart by text hash. Equal texts have equal values and one hash, so they stay in one shard. A text whose
+copies weigh more than ``tolerance`` of a child is divided, by the hash of the id, only where every cut beside it would
+miss by more than that.
 
 Defined results: null text counts 0 bytes; the size of a document is its bytes plus 1; an empty table gives an empty
-result; repeated rows and null ids are placed like any other and get slots of their own.
+result; repeated rows and null ids are placed like any other and get slots of their own (rows that agree in id and text
+share a shard); extra columns stay as they are.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import math
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from relaxrank.llm.common import fresh, staged
 
-#: Bits that one pass resolves, and bits of the composite key: value, text hash, id hash.
-STEP, VALUE, TEXT, ROW = 12, 24, 24, 15
-
-
-@dataclass
-class Split:
-    """Documents of ``node`` whose key in ``dim`` is below ``cut`` go left, to ``left`` of its ``shards``."""
-
-    node: int
-    shards: int
-    left: int
-    dim: str
-    cut: int
-
-
-def _mapping(pairs: dict[int, int], key: Column, default: Column) -> Column:
-    """A lookup among at most as many pairs as there are nodes."""
-    if not pairs:
-        return default
-    m = F.create_map(*[F.lit(x).cast("long") for k, v in pairs.items() for x in (k, v)])
-    return F.coalesce(F.try_element_at(m, key.cast("long")), default)
-
-
-def _choose(df: DataFrame, dims: list[str], open_nodes: dict[int, int], ranges: dict[str, tuple[float, float]]) -> tuple[dict[int, str], dict[int, int]]:
-    spread = df.where(F.col("node").isin(list(open_nodes))).groupBy("node").agg(F.sum("size").alias("w"), *[F.min(d).alias(f"lo_{d}") for d in dims], *[F.max(d).alias(f"hi_{d}") for d in dims]).collect()
-    widest, weight = {}, {}
-    for r in spread:
-        rel = {d: (r[f"hi_{d}"] - r[f"lo_{d}"]) / max(1e-12, ranges[d][1] - ranges[d][0]) for d in dims}
-        widest[r["node"]] = max(dims, key=lambda d: (rel[d], -dims.index(d)))
-        weight[r["node"]] = r["w"]
-    return widest, weight
-
-
-def _cuts(df: DataFrame, dims: list[str], widest: dict[int, str], weight: dict[int, int], goal: dict[int, float], slack: float) -> dict[int, int]:
-    """Per node the key below which its share of bytes lies; refined until the range straddling it is small."""
-    key = F.coalesce(*[F.when(F.col("node").isin([n for n, x in widest.items() if x == d]), F.col(f"key_{d}")) for d in dims if d in widest.values()])
-    rows = df.where(F.col("node").isin(list(widest))).select("node", key.alias("key"), "size")
-    bits = VALUE + TEXT + ROW
-    prefix = dict.fromkeys(widest, 0)
-    below = dict.fromkeys(widest, 0)
-    done: dict[int, int] = {}
-    used = 0
-    while used < bits and len(done) < len(widest):
-        step = min(STEP, bits - used, max(2, 18 - len(widest).bit_length()))
-        shift = bits - used - step
-        open_ = {n: prefix[n] for n in widest if n not in done}
-        here = F.shiftright("key", shift + step) == _mapping(open_, F.col("node"), F.lit(-1).cast("long"))
-        sums = rows.where(F.col("node").isin(list(open_)) & here).groupBy("node", F.shiftright("key", shift).bitwiseAND((1 << step) - 1).alias("part")).agg(F.sum("size").alias("w")).collect()
-        by: dict[int, dict[int, int]] = {}
-        for r in sums:
-            by.setdefault(r["node"], {})[r["part"]] = r["w"]
-        used += step
-        for n in open_:
-            at, parts = below[n], sorted(by.get(n, {}).items())
-            chosen, w = parts[-1] if parts else (0, 0)
-            for part, w in parts:  # noqa: B007
-                chosen = part
-                if at + w >= goal[n]:
-                    break
-                at += w
-            base = (prefix[n] << step) | chosen
-            short, over = goal[n] - at, at + w - goal[n]
-            whole_text = used >= VALUE + TEXT  # the range is one text: divide it only if the cut would miss by too much
-            if min(short, over) <= (slack if whole_text else min(slack, 0.0005 * weight[n])) or used >= bits:
-                done[n] = (base if short <= over else base + 1) << shift
-            prefix[n], below[n] = base, at
-    return done
-
-
-def kd_shards(df: DataFrame, dims: list[str], shards: int, tolerance: float = 0.02) -> tuple[DataFrame, list[Split]]:
-    """``df``: columns ``size``, ``text_hash`` and ``row_hash`` (longs) and the numeric ``dims``. Adds ``shard``."""
-    bounds = df.agg(F.sum("size").alias("w"), *[F.min(d).alias(f"lo_{d}") for d in dims], *[F.max(d).alias(f"hi_{d}") for d in dims]).first()
-    ranges = {d: (float(bounds[f"lo_{d}"] or 0), float(bounds[f"hi_{d}"] or 0)) for d in dims}
-    slack = tolerance * float(bounds["w"] or 0) / shards
-
-    def key(d: str) -> Column:
-        lo, hi = ranges[d]
-        value = F.least(F.lit((1 << VALUE) - 1), F.floor((F.col(d) - lo) / max(1e-12, hi - lo) * ((1 << VALUE) - 1))).cast("long")
-        text = F.pmod(F.col("text_hash"), F.lit(1 << TEXT)).cast("long")
-        row = F.pmod(F.col("row_hash"), F.lit(1 << ROW)).cast("long")
-        return F.shiftleft(value, TEXT + ROW).bitwiseOR(F.shiftleft(text, ROW)).bitwiseOR(row)
-
-    cur = df.withColumns({f"key_{d}": key(d) for d in dims} | {"node": F.lit(1).cast("long")})
-    sizes, splits = {1: shards}, []
-    while any(n > 1 for n in sizes.values()):
-        open_nodes = {n: k for n, k in sizes.items() if k > 1}
-        widest, weight = _choose(cur, dims, open_nodes, ranges)
-        if not widest:  # no rows left to divide
-            break
-        sizes = {n: k for n, k in sizes.items() if k == 1}
-        goal = {n: weight[n] * (open_nodes[n] // 2) / open_nodes[n] for n in widest}
-        cut = _cuts(cur, dims, widest, weight, goal, slack)
-        step = [Split(n, open_nodes[n], open_nodes[n] // 2, widest[n], cut[n]) for n in sorted(widest)]
-        for s in step:
-            sizes[2 * s.node], sizes[2 * s.node + 1] = s.left, s.shards - s.left
-        key_of = F.coalesce(*[F.when(_mapping({s.node: 1 for s in step if s.dim == d}, F.col("node"), F.lit(0).cast("long")) == 1, F.col(f"key_{d}")) for d in dims])
-        cut_of = _mapping({s.node: s.cut for s in step}, F.col("node"), F.lit(None).cast("long"))
-        child = 2 * F.col("node") + F.when(key_of < cut_of, 0).otherwise(1)
-        cur = cur.withColumn("node", F.when(cut_of.isNull(), F.col("node")).otherwise(child).cast("long"))
-        splits += step
-    order = {n: i for i, n in enumerate(sorted(sizes, key=lambda n: bin(n)[3:]))}
-    return cur.withColumn("shard", _mapping(order, F.col("node"), F.lit(0).cast("long")).cast("int")).drop("node", *[f"key_{d}" for d in dims]), splits
+#: Cells of a node's grid, slices of a node beyond its cells, children that a node gets in one round.
+CELLS, SLICES, FAN = 1 << 15, 8192, 64
+
+
+def _tree(dims: int, tolerance: float):
+    """pandas function over one node's slices: the child (its first shard and number of shards) of each slice."""
+
+    def build(pdf: pd.DataFrame) -> pd.DataFrame:
+        bins = [pdf[f"b{i}"].to_numpy() for i in range(dims)]
+        scale = [float(pdf[f"s{i}"].iloc[0]) for i in range(dims)]
+        weight, slices = pdf["w"].to_numpy(), pdf["slice"].to_numpy()
+        hot, row = pdf["hot"].to_numpy(), pdf["rslice"].to_numpy()
+        base, k = int(pdf["base"].iloc[0]), int(pdf["k"].iloc[0])
+        last = -(-k // FAN)  # a node of this few shards is left to the next round
+        slack = tolerance * weight.sum() / min(k, FAN)
+        child, shards = np.zeros(len(pdf), np.int64), np.zeros(len(pdf), np.int64)
+        todo = [(np.arange(len(pdf)), base, k)]
+        while todo:
+            at, first, n = todo.pop()
+            if n <= last or not len(at):
+                child[at], shards[at] = first, n
+                continue
+            spread = [(b[at].max() - b[at].min()) * s for b, s in zip(bins, scale, strict=True)]
+            d = int(np.argmax(spread))
+            rest = [bins[i][at] for i in range(dims) if i != d]
+            at = at[np.lexsort((row[at], hot[at], slices[at], *rest, bins[d][at]))]
+            below = np.concatenate([[0], np.cumsum(weight[at])])
+            miss = np.abs(below - below[-1] * (n // 2) / n)
+            whole = np.ones(len(at) + 1, bool)  # cuts that divide no text
+            whole[1:-1] = (hot[at][1:] == 0) | (hot[at][1:] != hot[at][:-1])
+            cut = int(np.argmin(np.where(whole, miss, np.inf)))
+            cut = cut if miss[cut] <= slack else int(np.argmin(miss))
+            todo += [(at[:cut], first, n // 2), (at[cut:], first + n // 2, n - n // 2)]
+        return pd.DataFrame({"base": base, **{f"b{i}": b for i, b in enumerate(bins)}, "slice": slices, "hot": hot, "rslice": row, "child": child, "shards": shards})
+
+    keys = ", ".join(f"b{i} int" for i in range(dims))
+    return build, f"base long, {keys}, slice int, hot long, rslice int, child long, shards long"
+
+
+def _pieces(weight: Column, whole: Column) -> Column:
+    """Slices that a part of a node gets: a power of two, about its share of ``SLICES``."""
+    share = weight * F.lit(float(SLICES)) / whole
+    return F.when(share > 1, F.pow(F.lit(2.0), F.ceil(F.log2(share)))).otherwise(1).cast("long")
+
+
+def _round(rows: DataFrame, dims: list[str], ranges: list[float], tolerance: float) -> DataFrame:
+    """``rows`` with ``base`` and ``k`` of the children of all nodes of more than one shard."""
+    open_, done = rows.where("k > 1"), rows.where("k <= 1")
+    steps = int(CELLS ** (1 / len(dims)) + 1e-9)
+    node = open_.groupBy("base", "k").agg(F.sum("size").alias("all"), *[f(d).alias(f"{n}{i}") for i, d in enumerate(dims) for n, f in (("lo", F.min), ("hi", F.max))])
+    cur = open_.join(node.drop("k"), "base")
+    for i, d in enumerate(dims):
+        step = F.floor((F.col(d) - F.col(f"lo{i}")) / (F.col(f"hi{i}") - F.col(f"lo{i}")) * steps)
+        cur = cur.withColumn(f"b{i}", F.when(F.col(f"hi{i}") > F.col(f"lo{i}"), F.least(F.lit(steps - 1), step)).otherwise(0).cast("int"))
+        cur = cur.withColumn(f"s{i}", (F.col(f"hi{i}") - F.col(f"lo{i}")) / F.lit(ranges[i] or 1.0))
+    bins = [f"b{i}" for i in range(len(dims))]
+    cur = staged(cur.drop(*[f"{n}{i}" for i in range(len(dims)) for n in ("lo", "hi")]))
+    cells = cur.groupBy("base", "all", *bins).agg(F.sum("size").alias("w")).select("base", *bins, _pieces(F.col("w"), F.col("all")).alias("pieces"))
+    heavy = F.col("w") > tolerance * F.col("all") / F.least("k", F.lit(FAN))
+    hot = cur.groupBy("base", "k", "all", "text_hash").agg(F.sum("size").alias("w")).where(heavy).select("base", "text_hash", _pieces(F.col("w"), F.col("all")).alias("parts"))
+    met = cur.join(cells, ["base", *bins]).join(hot, ["base", "text_hash"], "left")
+    met = met.withColumns({
+        "slice": F.pmod("text_hash", "pieces").cast("int"),
+        "hot": F.when(F.col("parts").isNotNull(), F.col("text_hash")).otherwise(F.lit(0)).cast("long"),
+        "rslice": F.coalesce(F.pmod("row_hash", "parts"), F.lit(0)).cast("int"),
+    }).drop("pieces", "parts")
+    met = staged(met, cur)
+    scales = [f"s{i}" for i in range(len(dims))]
+    slices = met.groupBy("base", *bins, "slice", "hot", "rslice").agg(F.sum("size").alias("w"), F.first("k").alias("k"), *[F.first(s).alias(s) for s in scales])
+    build, schema = _tree(len(dims), tolerance)
+    children = slices.groupBy("base").applyInPandas(build, schema)
+    named = met.join(children, ["base", *bins, "slice", "hot", "rslice"]).withColumns({"base": F.col("child"), "k": F.col("shards")})
+    return staged(done.unionByName(named.select(*rows.columns)), met)
+
+
+def kd_shards(rows: DataFrame, dims: list[str], shards: int, tolerance: float = 0.02) -> DataFrame:
+    """``rows``: longs ``size``, ``text_hash`` and ``row_hash``, the numeric ``dims``, and what else is to be kept. Gives
+    the columns of ``rows`` but ``dims``, and ``shard`` (0 .. shards - 1, numbered as the tree's leaves stand)."""
+    keep = [c for c in rows.columns if c not in dims]
+    lows = rows.agg(*[f(d).cast("double").alias(f"{n}{i}") for i, d in enumerate(dims) for n, f in (("lo", F.min), ("hi", F.max))]).first()
+    ranges = [(lows[f"hi{i}"] or 0.0) - (lows[f"lo{i}"] or 0.0) for i in range(len(dims))]
+    cur = rows.withColumns({"base": F.lit(0).cast("long"), "k": F.lit(int(shards)).cast("long")})
+    left = shards
+    while left > 1:
+        cur = _round(cur, dims, ranges, tolerance)
+        left = -(-left // FAN)
+    return cur.select(*keep, F.col("base").cast("int").alias("shard"))
 
 
 def with_slots(df: DataFrame, key: Column, parts: int) -> DataFrame:
@@ -139,30 +133,48 @@ def with_slots(df: DataFrame, key: Column, parts: int) -> DataFrame:
     return cur.withColumn("slot", number.cast("long") - 1).join(F.broadcast(offsets), ["shard", part]).withColumn("slot", F.col("slot") + F.col(offset)).drop(part, offset)
 
 
-def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, size, text_crc32, hashes, and the dimensions: log of the size and the text's checksum."""
-    t = F.coalesce(F.col(text), F.lit(""))
-    size = (F.octet_length(t) + F.lit(1)).cast("long")
-    return docs.select(
-        F.col(doc_id).alias("doc_id"), size.alias("size"), F.crc32(t).alias("text_crc32"), F.log2(size.cast("double")).alias("log_size"),
-        F.crc32(t).cast("double").alias("mark"), F.xxhash64(t).alias("text_hash"), F.xxhash64(F.col(doc_id).cast("string")).alias("row_hash"),
-    )
+#: Dimensions that follow from the text alone: log of its bytes, bytes a character (scripts differ), words a byte.
+OF_TEXT = ["log_size", "width", "density"]
+
+
+def of_text(text: Column) -> dict[str, Column]:
+    t = F.coalesce(text, F.lit(""))
+    size = F.octet_length(t)
+    return {
+        "size": (size + F.lit(1)).cast("long"), "text_hash": F.xxhash64(t), "log_size": F.log2(size + F.lit(1.0)),
+        "width": F.coalesce(F.try_divide(size, F.length(t)), F.lit(0.0)).cast("double"),
+        "density": F.coalesce(F.try_divide(F.regexp_count(t, F.lit(" ")), size), F.lit(0.0)).cast("double"),
+    }
+
+
+def place(value: Column) -> Column:
+    """A number in the code point order of strings, from their first six bytes; null comes first."""
+    head = F.rpad(F.hex(F.substring(F.encode(value.cast("string"), "UTF-8"), 1, 6)), 12, "0")
+    return F.coalesce(F.conv(head, 16, 10).cast("double") + 1, F.lit(0.0))
+
+
+def _hash_of(doc_id: Column) -> Column:
+    return F.xxhash64(doc_id.cast("string"))
 
 
-def assign(docs: DataFrame, shards: int = 8, *, doc_id: str = "doc_id", text: str = "text", tolerance: float = 0.02, slot_parts: int = 64) -> DataFrame:
+def assign(docs: DataFrame, shards: int = 8, *, doc_id: str = "doc_id", text: str = "text", tolerance: float = 0.02, rows_a_part: int = 200_000) -> DataFrame:
     """doc_id, size, text_crc32, shard (0 .. shards - 1, near equal bytes) and slot."""
-    rows = staged(measured(docs, doc_id, text))
-    out, _ = kd_shards(rows, ["log_size", "mark"], shards, tolerance)
-    return with_slots(out, F.struct("text_hash", "row_hash"), slot_parts)
-
-
-def shard_documents(docs: DataFrame, target_bytes: int, *, text: str = "text", doc_id: str = "doc_id", max_shards: int = 4096) -> DataFrame:
-    """``docs`` with a column ``shard`` (named afresh on a clash): as many leaves as ``target_bytes`` asks for."""
-    t = F.coalesce(F.col(text), F.lit(""))
-    extra = {n: fresh(docs, n) for n in ("size", "text_hash", "row_hash", "log_size", "mark", "node", "shard")}
-    total = docs.agg(F.sum(F.octet_length(t) + 1).alias("w")).first()["w"] or 0
-    shards = max(1, min(max_shards, -(-total // target_bytes)))
-    size = (F.octet_length(t) + F.lit(1)).cast("long")
-    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), size.alias("size"), F.xxhash64(t).alias("text_hash"), F.xxhash64(F.col(doc_id).cast("string")).alias("row_hash"), F.log2(size.cast("double")).alias("log_size"), F.crc32(t).cast("double").alias("mark"))
-    out, _ = kd_shards(packed, ["log_size", "mark"], int(shards))
-    return out.select("row.*", F.col("shard").alias(extra["shard"]))
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.crc32(F.coalesce(F.col(text), F.lit(""))).alias("text_crc32"), *[c.alias(n) for n, c in of_text(F.col(text)).items()], _hash_of(F.col(doc_id)).alias("row_hash"))
+    rows = staged(rows)
+    parts = max(8, math.ceil(rows.count() / shards / rows_a_part))
+    return with_slots(kd_shards(rows, OF_TEXT, shards, tolerance), F.struct("text_hash", "row_hash"), parts)
+
+
+def shard_documents(docs: DataFrame, target_bytes: int, *, text: str = "text", doc_id: str = "doc_id", metadata: tuple[str, ...] = ("lang", "source"), tolerance: float = 0.02) -> DataFrame:
+    """``docs`` with a column ``shard`` (named afresh on a clash): as many leaves as keep each at ``target_bytes``, but for
+    ``tolerance``. Columns named in ``metadata`` are dimensions beside those of the text, where ``docs`` has them."""
+    extra = {f"m{i}": place(F.col(f"`{c}`")) for i, c in enumerate(c for c in metadata if c in docs.columns)}
+    rows = docs.select(*[c.alias(n) for n, c in (of_text(F.col(f"`{text}`")) | extra).items()], _hash_of(F.col(f"`{doc_id}`")).alias("row_hash"))
+    rows = staged(rows)
+    total = rows.agg(F.sum("size").alias("w")).first()["w"] or 0
+    shards = max(1, math.ceil(total * (1 + tolerance) / target_bytes))
+    mark, row, name = fresh(docs, "text_mark"), fresh(docs, "row_mark"), fresh(docs, "shard")
+    named = kd_shards(rows, ["log_size", "width", *extra] if extra else OF_TEXT, shards, tolerance)
+    of = named.groupBy(F.col("text_hash").alias(mark), F.col("row_hash").alias(row)).agg(F.min("shard").alias(name))
+    marked = docs.withColumns({mark: F.xxhash64(F.coalesce(F.col(f"`{text}`"), F.lit(""))), row: _hash_of(F.col(f"`{doc_id}`"))})
+    return marked.join(of, [mark, row]).select(*[F.col(f"`{c}`") for c in docs.columns], name)
