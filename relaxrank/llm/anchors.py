@@ -58,6 +58,11 @@ def gram_hashes(data: np.ndarray, gram: int = GRAM) -> np.ndarray:
     return out
 
 
+def least_grams(data: np.ndarray, gram: int, key: int) -> np.ndarray:
+    """Where grams with the hash ``key`` (a signed long) start in ``data``."""
+    return np.flatnonzero(gram_hashes(data, gram).view(np.int64) == key)
+
+
 def _sliding_least(values: np.ndarray, width: int) -> np.ndarray:
     """The least of each ``width`` consecutive values, by doubling."""
     have = 1
