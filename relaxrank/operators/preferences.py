@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from relaxrank.operators.stats import av_pairs
@@ -19,6 +19,21 @@ def transactions(df: DataFrame, attrs: list[str]) -> DataFrame:
     return df.select(F.array_sort(F.array_distinct(F.array_compact(F.array(*items)))).alias("items"))
 
 
+def sessions(events: DataFrame, gap: str, key: str = "user_id", time: str = "ts", tie: str = "event_id") -> DataFrame:
+    """``events`` with ``session``, numbered per key: a new one starts where nothing came within ``gap`` before."""
+    by = Window.partitionBy(key).orderBy(time, tie)
+    before = F.lag(time).over(by)
+    first = before.isNull() | (F.col(time) > before + F.expr(f"INTERVAL {gap}"))
+    return events.withColumn("__first", first.cast("int")).withColumn("session", F.sum("__first").over(by)).drop("__first")
+
+
+def session_transactions(events: DataFrame, gap: str, item: str = "event_type", key: str = "user_id") -> DataFrame:
+    """The items of each session as one transaction."""
+    found = sessions(events, gap, key).where(F.col(item).isNotNull())
+    named = F.concat(F.lit(f"{item}="), F.col(item).cast("string"))
+    return found.groupBy(key, "session").agg(F.array_sort(F.collect_set(named)).alias("items")).select("items")
+
+
 def rules(tx: DataFrame, min_support: int = 1, min_conf: float = 0.2, max_ctx: int = 1) -> DataFrame:
     """Rules ``context => attr=value`` with contexts of one or two items: ``context_id, attr, value, support, conf``.
 

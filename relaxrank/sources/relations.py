@@ -75,3 +75,22 @@ def sales(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Catalog attributes of every line item: what buyers took, as a workload over the catalog's own values."""
     line = table(spark, sf_dir, "lineitem").select("l_partkey")
     return line.join(catalog(spark, sf_dir), F.col("l_partkey") == F.col("p_partkey")).drop("l_partkey")
+
+
+def accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers with their nation and region; balances may be negative."""
+    nation = table(spark, sf_dir, "nation").join(F.broadcast(table(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey"))
+    joined = table(spark, sf_dir, "customer").join(F.broadcast(nation), F.col("c_nationkey") == F.col("n_nationkey"))
+    return joined.select("c_custkey", F.col("c_mktsegment").alias("segment"), F.col("n_name").alias("nation"), F.col("r_name").alias("region"), F.col("c_acctbal").alias("acctbal"))
+
+
+def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label")
+
+
+def texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Texts of several tables as one relation: ``kind, id, text``."""
+    pages = table(spark, sf_dir, "pages").select(F.lit("page").alias("kind"), F.col("page_id").alias("id"), F.col("html").alias("text"))
+    items = table(spark, sf_dir, "benchmark").select(F.lit("item").alias("kind"), F.col("item_id").alias("id"), "text")
+    turns = table(spark, sf_dir, "conversations").select(F.lit("turn").alias("kind"), (F.col("conv_id") * 1000 + F.col("turn")).alias("id"), "text")
+    return pages.unionByName(items).unionByName(turns)
