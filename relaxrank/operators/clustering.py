@@ -6,7 +6,7 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Most orders whose distance matrix one process holds (800 MB of doubles).
@@ -44,6 +44,44 @@ def distances(spark: SparkSession, ids: list, d: np.ndarray) -> DataFrame:
     return spark.createDataFrame(frame, f"a {kind}, b {kind}, d double")
 
 
+def distance_blocks(orders: DataFrame, values: int = 1 << 21) -> DataFrame:
+    """All distances ``a, b, d`` (a < b) of orders ``order_id, pos[, cnts]``, by blocks that meet in pairs.
+
+    A block holds as many vectors as come to ``values`` numbers; every pair of blocks is one small task, and neither the
+    vectors nor the distances pass through the driver.
+    """
+    kind = orders.schema["order_id"].dataType.simpleString()
+    size = orders.agg(F.max(F.size("pos")).alias("n"), F.count("*").alias("m")).first()
+    blocks = max(1, -(-(size["m"] or 0) * (size["n"] or 0) // values))
+    scaled = F.zip_with("pos", "cnts", lambda p, c: p * F.sqrt(c)) if "cnts" in orders.columns else F.col("pos").cast("array<double>")
+    rows = orders.select("order_id", scaled.alias("x"), F.pmod(F.xxhash64("order_id"), F.lit(blocks)).cast("int").alias("block"))
+    other = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    met = rows.withColumn("other", other).select(F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "order_id", "x")
+
+    def pairs(pdf: pd.DataFrame) -> pd.DataFrame:
+        i, j = pdf["i"].iloc[0], pdf["j"].iloc[0]
+        one, two = pdf[pdf["block"] == i], pdf[pdf["block"] == j]
+        if not len(one) or not len(two):
+            return pd.DataFrame({"a": [], "b": [], "d": []})
+        x, y = np.stack(one["x"].to_numpy()).astype(float), np.stack(two["x"].to_numpy()).astype(float)
+        far = np.sqrt(np.maximum((x * x).sum(1)[:, None] + (y * y).sum(1)[None, :] - 2 * x @ y.T, 0.0))
+        a, b = np.meshgrid(one["order_id"].to_numpy(), two["order_id"].to_numpy(), indexing="ij")
+        use = a < b if i == j else np.ones(far.shape, bool)
+        low, high = np.where(a < b, a, b), np.where(a < b, b, a)
+        return pd.DataFrame({"a": low[use], "b": high[use], "d": far[use]})
+
+    return met.groupBy("i", "j").applyInPandas(pairs, f"a {kind}, b {kind}, d double")
+
+
+def neighbours(pairs: DataFrame, digits: int = 6) -> DataFrame:
+    """Sorted neighbour lists with the cost and ratio of every star that a prefix makes: ``a, b, d, rank, star_cost,
+    star_ratio``. Distances are rounded first, so that equal ones tie whatever order they were summed in."""
+    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "d")).withColumn("d", F.round("d", digits))
+    by = Window.partitionBy("a").orderBy("d", "b")
+    total, rank = F.sum("d").over(by.rowsBetween(Window.unboundedPreceding, 0)), F.row_number().over(by)
+    return both.select("a", "b", "d", rank.alias("rank"), total.alias("star_cost"), (total / (rank + 1)).alias("star_ratio"))
+
+
 def star_greedy(d: np.ndarray, l: int, size_rule: str = "ratio") -> list[int]:
     """Centres of stars taken one by one by least mean distance to their members.
 
@@ -52,29 +90,31 @@ def star_greedy(d: np.ndarray, l: int, size_rule: str = "ratio") -> list[int]:
     """
     if size_rule not in ("ratio", "balanced", "gap"):
         raise ValueError(size_rule)
-    near = np.argsort(d, axis=1, kind="stable")
+    near = np.argsort(d, axis=1, kind="stable")  # the preparatory sort
+    far = np.take_along_axis(d, near, axis=1)
     alive = np.ones(len(d), bool)
     centres: list[int] = []
     while alive.any() and len(centres) < l:
-        left = l - len(centres)
-        living = int(alive.sum())
+        left, living = l - len(centres), int(alive.sum())
         largest = max(1, living - left + 1)
-        best = None
-        for i in np.flatnonzero(alive):
-            line = near[i][alive[near[i]]][:largest]
-            dist = d[i, line]
-            if size_rule == "balanced":
-                size = min(len(line), -(-living // left))
-            elif size_rule == "gap":
-                size = len(line) if len(line) < 3 else 2 + int(np.argmax(np.diff(dist[1:])))
-            else:
-                ratios = np.cumsum(dist) / np.arange(1, len(line) + 1)
-                size = 1 if len(line) < 2 else 2 + int(np.argmin(ratios[1:]))
-            ratio = dist[:size].sum() / size
-            if best is None or ratio < best[0] - 1e-12:
-                best = (ratio, int(i), line[:size])
-        centres.append(best[1])
-        alive[best[2]] = False
+        ids = np.flatnonzero(alive)
+        # all living lists at once: each keeps its order, so no list is sorted again
+        here = alive[near[ids]]
+        line = near[ids][here].reshape(len(ids), living)[:, :largest]
+        dist = far[ids][here].reshape(len(ids), living)[:, :largest]
+        ratios = np.cumsum(dist, axis=1) / np.arange(1, dist.shape[1] + 1)
+        if dist.shape[1] < 2:
+            size = np.ones(len(ids), int)
+        elif size_rule == "balanced":
+            size = np.full(len(ids), min(dist.shape[1], -(-living // left)))
+        elif size_rule == "gap":
+            size = np.full(len(ids), dist.shape[1]) if dist.shape[1] < 3 else 2 + np.argmax(np.diff(dist[:, 1:], axis=1), axis=1)
+        else:
+            size = 2 + np.argmin(ratios[:, 1:], axis=1)
+        least = ratios[np.arange(len(ids)), size - 1]
+        best = int(np.flatnonzero(least <= least.min() + 1e-12)[0])
+        centres.append(int(ids[best]))
+        alive[line[best, : size[best]]] = False
     return centres
 
 
@@ -145,5 +185,9 @@ def planted(spark: SparkSession, n: int, m: int, l: int, noise: int, seed: int =
 def planted_cost(orders: DataFrame, n: int, l: int, seed: int = 1) -> float:
     """Cost of the planted centres themselves."""
     centre = {c: (np.random.default_rng([seed, 0, c]).permutation(n) + 1).astype(float) for c in range(l)}
-    rows = orders.select("cluster", "pos").limit(MAX_ORDERS).collect()
-    return float(sum(np.linalg.norm(np.array(r["pos"]) - centre[r["cluster"]]) for r in rows))
+
+    def part(batches):
+        for pdf in batches:
+            yield pd.DataFrame({"cost": [float(sum(np.linalg.norm(np.array(p) - centre[c]) for p, c in zip(pdf["pos"], pdf["cluster"])))]})
+
+    return float(orders.select("cluster", "pos").mapInPandas(part, "cost double").agg(F.sum("cost")).first()[0] or 0.0)

@@ -46,3 +46,27 @@ def growth(df: DataFrame, before, after) -> DataFrame:
         F.count_if(after).alias("n_after"),
         F.count_if(before & ~F.coalesce(after, F.lit(False))).alias("n_lost"),
     )
+
+
+def top_overlap(ranked: DataFrame, judgments: DataFrame, on: str, k: int = 10) -> DataFrame:
+    """Per query and method: share of the rows that a subject prefers most among the first ``k`` of a ranking.
+
+    ``ranked``: method, query_id, ``on``, rank. ``judgments``: query_id, ``on``, preferred (0 or 1).
+    """
+    first = ranked.where(F.col("rank") <= k).select("method", "query_id", on, F.lit(1).alias("shown"))
+    every = judgments.where("preferred = 1").join(ranked.select("method", "query_id").distinct(), "query_id")
+    hit = every.join(first, ["method", "query_id", on], "left")
+    return hit.groupBy("method", "query_id").agg((F.count("shown") / F.count("*")).alias("overlap"))
+
+
+def means(values: DataFrame, by: list[str], what: str) -> DataFrame:
+    """Mean of a measure with the number of queries behind it."""
+    return values.groupBy(*by).agg(F.avg(what).alias("mean"), F.count("*").alias("queries"))
+
+
+def plan_bytes(df: DataFrame) -> dict[str, int]:
+    """What the optimiser expects to read and give: bytes of the leaves and of the result, for extrapolation to other sizes."""
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    read = sum(int(leaves.apply(i).stats().sizeInBytes().toString()) for i in range(leaves.size()))
+    return {"read": read, "result": int(plan.stats().sizeInBytes().toString())}

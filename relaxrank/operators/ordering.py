@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Most groups of rows one order is made of; over it, bin attributes or mention fewer.
@@ -36,6 +36,27 @@ def greedy_turns(weights: np.ndarray, counts: np.ndarray, potential: str = "out"
     return turns
 
 
+def greedy_rows(weights: np.ndarray, counts: np.ndarray, potential: str = "out") -> list[tuple[int, int]]:
+    """The order of single rows as (group, how many of its rows in a run), each row a node of its own.
+
+    Rows of a group are alike, so a step takes one of them and changes the potentials of all groups by one row's weights.
+    """
+    if potential not in ("out", "net"):
+        raise ValueError(potential)
+    left = counts.astype(np.int64).copy()
+    pot = weights @ left - (left @ weights if potential == "net" else 0.0)
+    out: list[tuple[int, int]] = []
+    for _ in range(int(left.sum())):
+        g = int(np.argmax(np.where(left > 0, np.round(pot, 9), -np.inf)))
+        left[g] -= 1
+        pot = pot - weights[:, g] + (weights[g, :] if potential == "net" else 0.0)
+        if out and out[-1][0] == g:
+            out[-1] = (g, out[-1][1] + 1)
+        else:
+            out.append((g, 1))
+    return out
+
+
 def best_turns(weights: np.ndarray, counts: np.ndarray) -> list[int]:
     """An order of greatest agreement, by dynamic programming over subsets of at most 14 groups."""
     n = len(counts)
@@ -108,6 +129,48 @@ def _zeros_by_name(turns: list[int], w: np.ndarray, counts: np.ndarray, used: li
     return turns[:cut] + sorted(turns[cut:])
 
 
+def positions(order: DataFrame, df: DataFrame, attrs: list[str], key: str, ties: str = "key") -> DataFrame:
+    """Position and score of every row in every order: ``context_id, key, pos, score``.
+
+    ``ties``: rows of a group follow one another by ``key``, or all take the mean of their positions (``bucket``). The
+    group's rows are numbered once, whatever the number of orders.
+    """
+    if ties not in ("key", "bucket"):
+        raise ValueError(ties)
+    sig = F.concat_ws("|", *(F.coalesce(F.col(a).cast("string"), F.lit("")) for a in attrs))
+    rows = df.select(F.col(key).alias("key"), sig.alias("sig"))
+    if ties == "key":
+        rows = rows.withColumn("off", F.row_number().over(Window.partitionBy("sig").orderBy("key")) - 1)
+        pos = F.col("first_pos") + F.col("off")
+    else:
+        pos = F.col("first_pos") + (F.col("cnt") - 1) / 2
+    total = df.count()
+    placed = order.select("context_id", "sig", "first_pos", "cnt").join(rows, "sig").withColumn("pos", pos)
+    return placed.select("context_id", "key", "pos", (F.lit(total) - F.col("pos") + 1).alias("score"))
+
+
+def graph(edge: DataFrame) -> DataFrame:
+    """Nodes and edges of each context's graph, and whether it is free of cycles, by peeling nodes nothing points at."""
+
+    def report(pdf: pd.DataFrame) -> pd.DataFrame:
+        nodes = sorted(set(pdf["src"]) | set(pdf["dst"]))
+        incoming = dict.fromkeys(nodes, 0)
+        after: dict[str, list[str]] = {n: [] for n in nodes}
+        for a, b in zip(pdf["src"], pdf["dst"]):
+            incoming[b] += 1
+            after[a].append(b)
+        free, peeled = [n for n in nodes if not incoming[n]], 0
+        while free:
+            peeled += 1
+            for b in after[free.pop()]:
+                incoming[b] -= 1
+                if not incoming[b]:
+                    free.append(b)
+        return pd.DataFrame({"context_id": [pdf["context_id"].iloc[0]], "nodes": [len(nodes)], "edges": [len(pdf)], "acyclic": [peeled == len(nodes)]})
+
+    return edge.groupBy("context_id").applyInPandas(report, "context_id string, nodes long, edges long, acyclic boolean")
+
+
 def agreement(order: DataFrame, edge: DataFrame) -> DataFrame:
     """Weight of the preferences that an order respects, and of all: ``context_id, agree, total``."""
     head = order.select("context_id", F.col("sig").alias("src"), F.col("turn").alias("ts"), F.col("cnt").alias("cs"))

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from relaxrank.operators.stats import av_pairs
+from relaxrank.sources.staging import save_model
 
 SCHEMA = "context_id string, attr string, winner string, loser string, degree double, support long"
 _WRITTEN = re.compile(r"\s*(\w+)=(.+?)\s*>\s*\1=(.+?)\s*,\s*([\d.]+)\s*\|\s*(.+?)\s*$")
@@ -34,65 +35,92 @@ def session_transactions(events: DataFrame, gap: str, item: str = "event_type",
     return found.groupBy(key, "session").agg(F.array_sort(F.collect_set(named)).alias("items")).select("items")
 
 
-def rules(tx: DataFrame, min_support: int = 1, min_conf: float = 0.2, max_ctx: int = 1) -> DataFrame:
-    """Rules ``context => attr=value`` with contexts of one or two items: ``context_id, attr, value, support, conf``.
+def grouped(tx: DataFrame) -> DataFrame:
+    """Equal transactions counted once: ``items, n``."""
+    return tx.groupBy("items").agg(F.count("*").alias("n"))
 
-    Sets of items are counted with partial aggregation; infrequent single items can't be in a rule and leave first.
-    """
-    if max_ctx not in (1, 2):
-        raise ValueError("contexts of one or two items")
-    frequent = tx.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("ctx_cnt"))
-    frequent = frequent.where(F.col("ctx_cnt") >= min_support)
-
-    def attr(item: Column) -> Column:
-        return F.substring_index(item, "=", 1)
-
-    def contexts(items: Column) -> Column:
-        single = F.transform(items, lambda x: F.array(x))
-        if max_ctx == 1:
-            return single
-        pairs = F.flatten(
-            F.transform(items, lambda x: F.transform(F.filter(items, lambda y: y > x), lambda y: F.array(x, y)))
-        )
-        return F.concat(single, pairs)
-
-    spread = tx.select("items", F.explode(contexts(F.col("items"))).alias("context"))
-    name = F.array_join("context", "&")
-    totals = spread.groupBy(name.alias("context_id")).agg(F.count("*").alias("ctx_cnt")) if max_ctx > 1 else frequent.withColumnRenamed("item", "context_id")
-    totals = totals.where(F.col("ctx_cnt") >= min_support)
-    if max_ctx == 1:  # plain columns, compiled, where the general case works on arrays
-        heads = tx.select("items", F.explode("items").alias("context_id")).select("context_id", F.explode("items").alias("item"))
-        heads = heads.where(attr(F.col("context_id")) != attr(F.col("item")))
-    else:
-        used = F.transform("context", attr)
-        heads = spread.select(
-            name.alias("context_id"),
-            F.explode(F.filter("items", lambda x: ~F.array_contains(used, attr(x)))).alias("item"),
-        )
-    counted = heads.groupBy("context_id", "item").agg(F.count("*").alias("support"))
-    counted = counted.where(F.col("support") >= min_support).join(frequent.select("item"), "item", "left_semi")
-    return (
-        counted.join(totals, "context_id")
-        .select(
-            "context_id",
-            attr(F.col("item")).alias("attr"),
-            F.expr("substring(item, instr(item, '=') + 1)").alias("value"),
-            "support",
-            (F.col("support") / F.col("ctx_cnt")).alias("conf"),
-        )
-        .withColumn("strong", F.col("conf") >= min_conf)
-    )
 
+def _attr(item: Column) -> Column:
+    return F.substring_index(item, "=", 1)
 
-def from_rules(found: DataFrame, degree: str = "ratio") -> DataFrame:
-    """One value over another where its rule is strong and its confidence higher; the loser's rule may be weak."""
+
+def item_sets(counted: DataFrame, size: int, min_support: int = 1) -> DataFrame:
+    """Support of every set of ``size`` items (columns i1, i2, ... in sorted order) of ``items, n``.
+
+    Each set is met once per transaction, whatever rules are made of it; counts combine before the shuffle.
+    """
+    cur = counted.select("items", "n", F.posexplode("items").alias("at", "i1"))
+    for k in range(2, size + 1):
+        rest = F.slice("items", F.col("at") + 2, F.greatest(F.size("items") - F.col("at") - 1, F.lit(0)))
+        kept = [f"i{j}" for j in range(1, k)]
+        cur = cur.select("items", "n", "at", *kept, F.posexplode(rest).alias("next", f"i{k}"))
+        cur = cur.select("items", "n", (F.col("at") + F.col("next") + 1).alias("at"), *kept, f"i{k}")
+    names = [f"i{j}" for j in range(1, size + 1)]
+    return cur.groupBy(*names).agg(F.sum("n").alias("support")).where(F.col("support") >= min_support)
+
+
+def rules(tx: DataFrame, min_support: int = 1, min_conf: float = 0.2, max_ctx: int = 1, engine: str = "counts") -> DataFrame:
+    """Rules ``context => attr=value`` with contexts of up to ``max_ctx`` items: ``context_id, attr, value, support, conf,
+    strong``; the value's attribute is not one of the context's.
+
+    ``counts`` counts sets of items, smaller sets giving the contexts' totals; ``fpgrowth`` grows frequent sets from
+    trees, for long transactions with a high support. Both give the same rules.
+    """
+    if max_ctx not in (1, 2) or engine not in ("counts", "fpgrowth"):
+        raise ValueError((max_ctx, engine))
+    if engine == "fpgrowth":
+        return _grown(tx, min_support, min_conf, max_ctx)
+    counted = save_model(grouped(tx))
+    out, contexts = None, save_model(item_sets(counted, 1, min_support))
+    for size in range(2, max_ctx + 2):
+        sets = item_sets(counted, size, min_support)
+        sets = save_model(sets) if size <= max_ctx else sets
+        names = [f"i{j}" for j in range(1, size + 1)]
+        heads = F.array(*[F.struct(F.concat_ws("&", *[n for n in names if n != head]).alias("context_id"), F.col(head).alias("item"), F.array(*[_attr(F.col(n)) for n in names if n != head]).alias("used")) for head in names])
+        spread = sets.select("support", F.explode(heads).alias("h")).select("support", "h.*").where(~F.array_contains("used", _attr(F.col("item"))))
+        totals = contexts.select(F.concat_ws("&", *names[:-1]).alias("context_id"), F.col("support").alias("ctx_cnt"))
+        found = spread.join(totals, "context_id")
+        out = found if out is None else out.unionByName(found)
+        contexts = sets
+    return _as_rules(out.select("context_id", "item", "support", (F.col("support") / F.col("ctx_cnt")).alias("conf")), min_conf)
+
+
+def _as_rules(found: DataFrame, min_conf: float) -> DataFrame:
+    value = F.expr("substring(item, instr(item, '=') + 1)").alias("value")
+    return found.select("context_id", _attr(F.col("item")).alias("attr"), value, "support", "conf").withColumn("strong", F.col("conf") >= min_conf)
+
+
+def _grown(tx: DataFrame, min_support: int, min_conf: float, max_ctx: int) -> DataFrame:
+    from pyspark.ml.fpm import FPGrowth
+
+    n = tx.count()
+    model = FPGrowth(itemsCol="items", minSupport=max(min_support - 0.5, 0) / max(n, 1), minConfidence=0.0).fit(tx)
+    own = F.transform("antecedent", lambda x: F.substring_index(x, "=", 1))
+    found = model.associationRules.where(F.size("antecedent") <= max_ctx).withColumn("item", F.col("consequent")[0])
+    found = found.where(~F.array_contains(own, _attr(F.col("item"))))
+    named = found.select(F.array_join(F.array_sort("antecedent"), "&").alias("context_id"), "item", F.round(F.col("support") * n).cast("long").alias("support"), F.col("confidence").alias("conf"))
+    return _as_rules(named, min_conf)
+
+
+def from_rules(found: DataFrame, degree: str = "ratio", include_absent: bool = False) -> DataFrame:
+    """One value over another where its rule is strong and its confidence higher; the loser's rule may be weak.
+
+    ``include_absent``: values that never occur in a context lose there too, to every strong one.
+    """
+    cols = ["context_id", "attr", "value", "support", "conf", "strong"]
+    losers = found.select(*cols)
+    if include_absent:
+        domain = found.select("attr", "value").distinct()
+        every = found.select("context_id", "attr").distinct().join(domain, "attr")
+        absent = every.join(found.select("context_id", "attr", "value"), ["context_id", "attr", "value"], "left_anti")
+        losers = losers.unionByName(absent.withColumns({"support": F.lit(0).cast("long"), "conf": F.lit(0.0), "strong": F.lit(False)}).select(*cols))
     cw, cl = F.col("w.conf"), F.col("l.conf")
     degrees = {"ratio": cw / (cw + cl), "difference": cw - cl, "confidence": cw}
     same = (F.col("w.context_id") == F.col("l.context_id")) & (F.col("w.attr") == F.col("l.attr"))
     return (
         found.where("strong")
         .alias("w")
-        .join(found.alias("l"), same & (F.col("w.support") > F.col("l.support")))
+        .join(losers.alias("l"), same & (F.col("w.support") > F.col("l.support")))
         .select(
             "w.context_id",
             "w.attr",
@@ -104,6 +132,14 @@ def from_rules(found: DataFrame, degree: str = "ratio") -> DataFrame:
     )
 
 
+def volume(found: DataFrame, confidences: list[float]) -> DataFrame:
+    """Classes and preferences at each confidence, from one set of rules: ``min_conf, classes, preferences``."""
+    levels = F.explode(F.array(*[F.lit(float(c)) for c in confidences]))
+    pairs = from_rules(found.withColumn("strong", F.lit(True)), "confidence").withColumnRenamed("degree", "conf")
+    at = pairs.withColumn("min_conf", levels).where(F.col("conf") >= F.col("min_conf"))
+    return at.groupBy("min_conf").agg(F.count_distinct("context_id").alias("classes"), F.count("*").alias("preferences"))
+
+
 def classes(prefs: DataFrame) -> DataFrame:
     """Preferences that share a context."""
     return prefs.groupBy("context_id").agg(F.count("*").alias("n_prefs"), F.sum("degree").alias("degree_sum"))

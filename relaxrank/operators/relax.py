@@ -150,8 +150,9 @@ def plan(r: Relaxation) -> list[tuple]:
     return [(r.original.conditions[i].attr, r.weights[i], r.psi[i], k + 1) for k, i in enumerate(turn)]
 
 
-def progressive(df: DataFrame, r: Relaxation) -> list[tuple[int, int]]:
-    """Answers after relaxing the 0, 1, 2, ... least important conditions, all counted in one scan."""
+def progressive(df: DataFrame, r: Relaxation, min_answers: int | None = None) -> list[tuple[int, int]]:
+    """Answers after relaxing the 0, 1, 2, ... least important conditions, all counted in one scan; with ``min_answers``
+    up to the first step that has as many."""
     by_attr = {}
     for c in r.relaxed.conditions:
         by_attr[c.attr] = by_attr[c.attr] & c.column() if c.attr in by_attr else c.column()
@@ -164,7 +165,9 @@ def progressive(df: DataFrame, r: Relaxation) -> list[tuple[int, int]]:
             hold &= by_attr.get(c.attr, F.lit(True)) if c.attr in wide else c.column()
         aggs.append(F.count_if(hold).alias(f"s{step}"))
     row = df.agg(*aggs).first()
-    return [(step, row[f"s{step}"]) for step in range(len(turn) + 1)]
+    steps = [(step, row[f"s{step}"]) for step in range(len(turn) + 1)]
+    enough = next((i for i, (_, n) in enumerate(steps) if min_answers is not None and n >= min_answers), len(turn))
+    return steps[: enough + 1]
 
 
 def diagnose(df: DataFrame, query: Query, few: int, many: int) -> str:

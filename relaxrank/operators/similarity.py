@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+from pyspark.ml.linalg import Vectors, VectorUDT
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -63,6 +64,25 @@ def vsim_matrix(df: DataFrame, attr: str, others: list[str], **options) -> DataF
     return vsim_pairs(bags, bags, len(others), **options)
 
 
+def vsim_minhash(bags: DataFrame, tables: int = 64, least: float = 0.1, seed: int = 42) -> DataFrame:
+    """Pairs of values whose keyword sets (of all other attributes together) are alike, by MinHash: ``value1, value2, sim``.
+
+    For domains too large for all pairs: values meet under equal minima only. ``sim`` is exact for pairs that meet.
+    """
+    from pyspark.ml.feature import MinHashLSH
+    keyword = F.pmod(F.xxhash64("other_attr", "keyword"), F.lit(1 << 20)).cast("int")
+    sets = bags.groupBy("value").agg(F.sort_array(F.collect_set(keyword)).alias("k"))
+    sparse = F.udf(_sparse, VectorUDT())
+    rows = sets.select("value", sparse("k").alias("features"))
+    model = MinHashLSH(inputCol="features", outputCol="hashes", numHashTables=tables, seed=seed).fit(rows)
+    near = model.approxSimilarityJoin(rows, rows, 1 - least, "far").where("datasetA.value < datasetB.value")
+    return near.select(F.col("datasetA.value").alias("value1"), F.col("datasetB.value").alias("value2"), (1 - F.col("far")).alias("sim"))
+
+
+def _sparse(places):
+    return Vectors.sparse(1 << 20, list(places), [1.0] * len(places))
+
+
 def vsim_to(df: DataFrame, attr: str, values: list[str], others: list[str], **options) -> DataFrame:
     """Similarity of every value to the most similar of the wanted ones: ``value, vsim``."""
     bags = supertuples(df, attr, others)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -46,3 +46,19 @@ def equi_depth_cuts(df: DataFrame, attr: str, bins: int, accuracy: int = 10000)
     """Inner bounds of bins of about equal counts."""
     marks = [i / bins for i in range(1, bins)]
     return list(df.agg(F.percentile_approx(attr, marks, accuracy).alias("cuts")).first()["cuts"] or [])
+
+
+def equi_width_cuts(df: DataFrame, attr: str, bins: int) -> list[float]:
+    """Inner bounds of bins of equal width between the least and the greatest value."""
+    lo, hi = df.agg(F.min(attr).cast("double"), F.max(attr).cast("double")).first()
+    return [] if lo is None else [lo + (hi - lo) * i / bins for i in range(1, bins)]
+
+
+def binned(attr: str, cuts: list[float]) -> Column:
+    """Number of the bin of a value, from 0; a bin holds its lower bound. Bounds may be equi-width, equi-depth or given."""
+    return F.when(F.col(attr).isNotNull(), sum((F.when(F.col(attr) >= c, 1).otherwise(0) for c in cuts), F.lit(0)))
+
+
+def av_select(df: DataFrame, attr: str, value) -> DataFrame:
+    """The answer set of one attribute value."""
+    return df.where(F.col(attr) == value)

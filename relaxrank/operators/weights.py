@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from relaxrank.functions.kernels import gaussian
@@ -95,3 +95,35 @@ def attribute_weights(df: DataFrame, query: Query, **options) -> DataFrame:
     idfs, _ = condition_idf(df, query, **options)
     rows = [(c.attr, i, w) for c, i, w in zip(query.conditions, idfs, normalise(idfs))]
     return df.sparkSession.createDataFrame(rows, "attr string, idf double, weight double")
+
+
+def grouped_idf(df: DataFrame, attr: str, q: float, h: float) -> DataFrame:
+    """Weight of a point from the distinct values and their counts: the exact kernel sum at the price of the domain."""
+    values = df.where(F.col(attr).isNotNull()).groupBy(F.col(attr).cast("double").alias("v")).agg(F.count("*").alias("w"))
+    mass = F.sum(F.col("w") * gaussian(F.col("v"), q, h))
+    return values.agg(F.log(F.sum("w") / F.greatest(mass, F.lit(TINY))).alias("idf"))
+
+
+def batch_weights(df: DataFrame, queries: dict[int, Query]) -> DataFrame:
+    """Weights of the conditions of many queries from one scan: ``query_id, attr, idf, weight``.
+
+    Every equality or set of every query is one aggregate of the same scan; the rows of the result are the conditions, and
+    a window over each query makes its weights sum to one. Ranges need a scan of their own each and aren't taken here.
+    """
+    flat = [(i, c) for i, q in queries.items() for c in q.conditions]
+    if any(c.op not in ("=", "in") for _, c in flat):
+        raise ValueError("a batch takes equalities and sets")
+    bands = bandwidths(df, sorted({c.attr for _, c in flat if c.numeric}))
+    cells, aggs = [], [F.count("*").cast("double").alias("n")]
+    for k, (i, c) in enumerate(flat):
+        n, h = bands[c.attr] if c.numeric else (None, 0.0)
+        masses = [F.sum(gaussian(F.col(c.attr), F.lit(v), h)) if c.numeric else F.count_if(F.col(c.attr) == v).cast("double") for v in c.members]
+        aggs += [m.alias(f"m{k}_{j}") for j, m in enumerate(masses)]
+        least = F.lit(TINY) if c.numeric else F.lit(1.0)
+        size = F.lit(float(n)) if c.numeric else F.col("n")
+        idfs = [F.log(size / F.greatest(F.coalesce(F.col(f"m{k}_{j}"), F.lit(0.0)), least)) for j in range(len(masses))]
+        cells.append(F.struct(F.lit(i).alias("query_id"), F.lit(k).alias("at"), F.lit(c.attr).alias("attr"), F.greatest(F.lit(0.0), *idfs).alias("idf")))
+    rows = df.agg(*aggs).select(F.explode(F.array(*cells)).alias("c")).select("c.*")
+    of = Window.partitionBy("query_id")
+    share = F.when(F.sum("idf").over(of) > 0, F.col("idf") / F.sum("idf").over(of)).otherwise(1 / F.count("*").over(of))
+    return rows.withColumn("weight", share).drop("at")
