@@ -96,6 +96,44 @@ def topk_threshold(lists: list[list[tuple[str, float]]], admitted: set, k: int)
     return best, {"sorted": sorted_reads, "random": random_reads, "depth": depth}
 
 
+def topk_threshold_rows(answers: DataFrame, orders: DataFrame, rep_sims: DataFrame, attrs: list[str], key: str, k: int, digits: int | None = None) -> tuple[DataFrame, dict[str, int]]:
+    """The rows of ``topk_scan`` by the threshold algorithm over the representatives' lists of groups, with its reads.
+
+    Lists of groups and the number of answers in each group are of bounded size; they say how deep the lists must be read.
+    Only the rows of groups that were met are then fetched and sorted, so answers further down are never touched.
+    """
+    sig = F.concat_ws("|", *(F.coalesce(F.col(a).cast("string"), F.lit("")) for a in attrs))
+    weighted = orders.join(rep_sims, orders["context_id"] == rep_sims["rep_id"]).select("rep_id", "sig", "turn", (F.col("sim") * F.col("score")).alias("s"))
+    held = {r["sig"]: r["n"] for r in answers.groupBy(sig.alias("sig")).agg(F.count("*").alias("n")).collect()}
+    lists: dict[str, list[tuple[str, float]]] = {}
+    for r in weighted.orderBy("rep_id", "turn").collect():
+        lists.setdefault(r["rep_id"], []).append((r["sig"], r["s"]))
+    lookup = [dict(one) for one in lists.values()]
+    seen: dict[str, float] = {}
+    reads = {"sorted": 0, "random": 0, "depth": 0, "list_rows": sum(map(len, lists.values()))}
+    for depth in range(max(map(len, lists.values()), default=0)):
+        bound = 0.0
+        for one in lists.values():
+            if depth < len(one):
+                group, s = one[depth]
+                reads["sorted"] += 1
+                bound += s
+                if group in held and group not in seen:
+                    seen[group] = sum(other.get(group, 0.0) for other in lookup)
+                    reads["random"] += len(lookup) - 1
+        reads["depth"] = depth + 1
+        # rows of a group tie, so the k-th score is that of the group in which the counts reach k
+        above = 0
+        for group, s in sorted(seen.items(), key=lambda x: -x[1]):
+            above += held[group]
+            if above >= k:
+                break
+        if seen and above >= k and s > bound + 1e-9:
+            break
+    scores = answers.sparkSession.createDataFrame([(g, float(s if digits is None else round(s, digits))) for g, s in seen.items()], "sig string, score double")
+    return topk_scan(answers.where(sig.isin(list(seen))), F.broadcast(scores), attrs, key, k), reads
+
+
 def domain(df: DataFrame, attrs: list[str]) -> DataFrame:
     """All pairs of attribute and value that occur."""
     return value_frequencies(df, attrs).select("attr", "value")

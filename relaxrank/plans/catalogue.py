@@ -305,12 +305,6 @@ def rules_single_context(spark, d):
     return _offer_rules(spark, d).where("strong").select("context_id", "attr", "value", "support", F.round("conf", 6).alias("conf"))
 
 
-@register("rules_two_conjunct")
-def rules_two_conjunct(spark, d):
-    tx = preferences.transactions(rel.offers(spark, d), ["flag", "status", "segment", "urgency"])
-    return preferences.rules(tx, min_support=10, max_ctx=2).where("strong").drop("strong")
-
-
 @register("preferences_mined", _OFFERS + " SELECT context_id, attr, winner, loser, round(degree, 6) AS degree, support FROM prefs")
 def preferences_mined(spark, d):
     return preferences.from_rules(_offer_rules(spark, d)).withColumn("degree", F.round("degree", 6))
@@ -335,22 +329,6 @@ def signature_groups(spark, d):
     return preferences.signatures(rel.catalog(spark, d), engine.MENTIONED)
 
 
-def _edge_query(**options):
-    def query(spark, d):
-        edge, _ = _edges(spark, d, **options)
-        return edge.groupBy("context_id").agg(F.count("*").alias("n_edges"), F.round(F.sum("w"), 4).alias("weight"))
-
-    return query
-
-
-for _name, _options in {
-    "effective_edges_sum": {},
-    "effective_edges_share": {"combine": "share"},
-    "effective_edges_net": {"combine": "net"},
-    "effective_edges_mean": {"combine": "mean"},
-    "edges_degree_blind": {"use_degree": False},
-}.items():
-    register(_name)(_edge_query(**_options))
 
 
 @register("greedy_order_signatures")
@@ -358,37 +336,16 @@ def greedy_order_signatures(spark, d):
     return ordering.greedy(*_edges(spark, d))
 
 
-@register("agreement_of_order")
-def agreement_of_order(spark, d):
-    edge, sigs = _edges(spark, d)
-    return ordering.agreement(ordering.greedy(edge, sigs), edge)
-
-
 def _order_matrix(spark, d):
     return clustering.matrix(clustering.vectors(ordering.greedy(*_edges(spark, d))))
 
 
-@register("order_distances")
-def order_distances(spark, d):
-    return clustering.distances(spark, *_order_matrix(spark, d))
-
-
-@register("neighbour_lists")
-def neighbour_lists(spark, d):
-    pairs = clustering.distances(spark, *_order_matrix(spark, d))
-    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "d"))
-    by = Window.partitionBy("a").orderBy("d", "b")
-    total = F.sum("d").over(by.rowsBetween(Window.unboundedPreceding, 0))
-    rank = F.row_number().over(by)
-    return both.select("a", "b", "d", rank.alias("rank"), total.alias("star_cost"), (total / (rank + 1)).alias("star_ratio"))
-
-
 CENTRES = {
     "star_greedy_ratio": lambda m, l: clustering.star_greedy(m, l, "ratio"),
     "star_greedy_balanced": lambda m, l: clustering.star_greedy(m, l, "balanced"),
     "star_greedy_gap": lambda m, l: clustering.star_greedy(m, l, "gap"),
     "forward_greedy": clustering.forward_greedy,
-    "farthest_first": clustering.farthest_first,
+    "farthest_first_groups": clustering.farthest_first,
 }
 
 
@@ -426,39 +383,11 @@ def _vector(spark, d):
     return df, r, ranking.query_vector(df, r, engine.BINNED)
 
 
-@register("query_vector")
-def query_vector(spark, d):
-    return _vector(spark, d)[2]
-
-
-@register("context_similarity")
-def context_similarity(spark, d):
-    found = preferences.rules(preferences.transactions(rel.sales(spark, d), engine.MENTIONED), min_conf=0.1)
-    return ranking.context_similarity(_vector(spark, d)[2], preferences.from_rules(found))
-
-
 @register("ask")
 def ask(spark, d):
     return engine.ask(rel.catalog(spark, d), rel.sales(spark, d), MOTIVATING, T, "p_partkey", 10)
 
 
-@register("topk_threshold")
-def topk_threshold(spark, d):
-    """The best groups by the threshold algorithm, with its access counts against those of a full scan."""
-    df, r, vector = _vector(spark, d)
-    model = engine.learn(rel.sales(spark, d), df)
-    sims = ranking.group_similarity(ranking.context_similarity(vector, model.prefs), model.groups)
-    admitted = {x["sig"] for x in preferences.signatures(df.where(r.relaxed.column()), engine.MENTIONED).collect()}
-    rows = model.orders.join(sims, F.col("context_id") == F.col("rep_id")).select("rep_id", "sig", (F.col("sim") * F.col("score")).alias("s"))
-    lists: dict = {}
-    for x in rows.collect():
-        lists.setdefault(x["rep_id"], []).append((x["sig"], x["s"]))
-    ordered = [sorted(v, key=lambda p: (-p[1], p[0])) for _, v in sorted(lists.items())]
-    best, reads = ranking.topk_threshold(ordered, admitted, 10)
-    out = [(i + 1, s, v, reads["sorted"], reads["random"], reads["depth"], sum(map(len, ordered))) for i, (s, v) in enumerate(best)]
-    return _rows(spark, out, "rank int, sig string, score double, sorted_reads long, random_reads long, depth int, list_rows long")
-
-
 # --- baselines and study ---
 
 
@@ -496,21 +425,6 @@ def approx_keys(spark, d):
     return baselines.approx_keys(rel.catalog(spark, d), _FD).withColumn("error", F.round("error", 6))
 
 
-@register("dependency_weights")
-def dependency_weights(spark, d):
-    rows = baselines.dependency_weights(rel.catalog(spark, d), engine.DESCRIBING[:5] + ["price"])
-    return _rows(spark, rows, "attr string, weight double")
-
-
-@register("dependency_rank")
-def dependency_rank(spark, d):
-    df = rel.catalog(spark, d)
-    r = relax.rewrite(df, MOTIVATING, T, OTHERS)
-    w = dict(baselines.dependency_weights(df, engine.DESCRIBING[:5] + ["price"]))
-    out = baselines.dependency_relax(df, r, w, T)
-    return out.orderBy(F.desc("similarity"), "p_partkey").limit(10).select("p_partkey", "brand", "price", "similarity")
-
-
 @register("study")
 def study_query(spark, d):
     """Recall and ranking precision of every method for 15 queries of simulated subjects."""

@@ -30,6 +30,18 @@ def test_queries(relation: DataFrame, seed: int = 7) -> list[Query]:
     return out
 
 
+def pool(lists: list[DataFrame], filler: DataFrame, key: str, size: int = POOL, seed: str = "fill") -> DataFrame:
+    """``size`` keys: those of all lists without ties, in the order of the lists, filled with others at random."""
+    some = baselines.shuffle_rank(filler, key, 2 * size, seed)
+    parts = [one.select(F.col(key), F.lit(i).alias("turn")) for i, one in enumerate([*lists, some.select(key)])]
+    every = parts[0]
+    for one in parts[1:]:
+        every = every.unionByName(one)
+    first = every.groupBy(key).agg(F.min("turn").alias("turn"))
+    mark = F.when(F.col("turn") == len(lists), F.md5(F.concat(F.lit(seed), F.col(key).cast("string")))).otherwise(F.lit(""))
+    return first.orderBy("turn", mark, key).limit(size).select(key)
+
+
 def _judged(df: DataFrame, r: relax.Relaxation, query_id: int) -> DataFrame:
     """Utility of rows to a simulated subject, who cares about conditions as they are rare, within 30 percent."""
     rng = np.random.default_rng([11, query_id])

@@ -29,6 +29,7 @@ def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _load() -> None:
     import relaxrank.plans.catalogue  # noqa: F401  (fills the registry)
+    import relaxrank.plans.chain  # noqa: F401
     import relaxrank.plans.relational  # noqa: F401
     import relaxrank.plans.surface  # noqa: F401
 
