@@ -18,6 +18,7 @@ import html as _html
 import math
 import random
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
@@ -27,7 +28,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+#: Nothing is tried twice: quantifiers keep what they took, and a tag's attributes may hold ``>`` between quotes.
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+>?|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>", re.S)
+#: The same where quotes mean nothing, for the rest of a page with a tag whose quotes don't close.
+_BLIND = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+>?|<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)>", re.S)
+_START = re.compile(r"<(?:[!?]|/?[a-zA-Z])")
 _ATTRIBUTE = re.compile(r"([^\s=/\"'<>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _WORD = re.compile(r"[a-z]+")
 
@@ -75,11 +80,18 @@ def parse(page: str) -> Tree:
     tree = Tree(["html"], [()], [-1])
     stack, flow, at, hidden = [0], tree.flow, 0, 0
     tags = tree.tag
+    last = page.rfind(">")
+    open_ = Counter(["html"])  # open elements by name, so that the stack is searched only for what it holds
+    walls = [0]  # places in the stack of paragraphs and blocks
+    token, met = _TOKEN, set()
 
     def close(n: int) -> None:
         """Close the elements from position n of the stack on."""
         nonlocal hidden
+        while walls and walls[-1] >= n:
+            walls.pop()
         for i in stack[n:]:
+            open_[tags[i]] -= 1
             hidden -= tags[i] in HIDDEN
             if tags[i] in BLOCK:
                 flow.append((-1, ""))
@@ -89,10 +101,20 @@ def parse(page: str) -> Tree:
         if s and not hidden:
             flow.append((stack[-1], _html.unescape(s)))
 
-    for m in iter(lambda: _TOKEN.search(page, at), None):
-        if m.start() > at:
-            text(page[at : m.start()])
-        at = m.end()
+    begin = 0  # of the text that waits
+    while start := _START.search(page, at):
+        m = token.match(page, start.start())
+        if m is None and token is _TOKEN:  # the tag's quotes don't close before the page ends
+            token = _BLIND
+            m = token.match(page, start.start())
+        if m is None:
+            if start.start() > last:
+                break
+            at = start.end()
+            continue
+        if m.start() > begin:
+            text(page[begin : m.start()])
+        begin = at = m.end()
         name = m[2]
         if name is None:
             if m[0].startswith("<![CDATA["):
@@ -102,35 +124,27 @@ def parse(page: str) -> Tree:
         if m[1]:
             if name == "br":
                 flow.append((-2, ""))
-            for k in range(len(stack) - 1, 0, -1):
-                if tags[stack[k]] == name:
-                    close(k)
-                    break
+            if open_[name] > (name == "html"):
+                close(next(k for k in range(len(stack) - 1, 0, -1) if tags[stack[k]] == name))
             continue
-        if name in ("html", "body") and name in tags[1:] or name == "html":
+        if name == "html" or name == "body" and name in met:
             continue
-        if name in CLOSES_P:
-            for k in range(len(stack) - 1, 0, -1):
-                if tags[stack[k]] == "p":
-                    close(k)
-                    break
-                if tags[stack[k]] in BLOCK:
-                    break
+        met.add(name)
+        if name in CLOSES_P and tags[stack[walls[-1]]] == "p":
+            close(walls[-1])
         if name in CLOSES:
             gone, stops = CLOSES[name]
-            cut = 0
+            cut, held = 0, sum(open_[g] for g in gone)
             for k in range(len(stack) - 1, 0, -1):
-                if tags[stack[k]] in stops:
+                if not held or tags[stack[k]] in stops:
                     break
                 if tags[stack[k]] in gone:
-                    cut = k
+                    cut, held = k, held - 1
             if cut:
                 close(cut)
         if name == "body" or name not in HIDDEN and name not in ("meta", "link", "base") and len(stack) > 1 and tags[stack[-1]] == "head":
-            for k in range(len(stack) - 1, 0, -1):
-                if tags[stack[k]] == "head":
-                    close(k)
-                    break
+            if open_["head"]:
+                close(next(k for k in range(len(stack) - 1, 0, -1) if tags[stack[k]] == "head"))
         if name in ("br", "hr"):
             flow.append((-2 if name == "br" else -1, ""))
             continue
@@ -140,13 +154,16 @@ def parse(page: str) -> Tree:
         tree.words.append(_names(m[3]) if m[3] else ())
         tree.parent.append(stack[-1])
         stack.append(len(tags) - 1)
+        open_[name] += 1
+        if name == "p" or name in BLOCK:
+            walls.append(len(stack) - 1)
         hidden += name in HIDDEN
         if name in BLOCK:
             flow.append((-1, ""))
         if name in RAW:
             end = re.compile(rf"</{name}\s*>", re.I).search(page, at)
-            at = end.start() if end else len(page)
-    text(page[at:])
+            begin, at = at, end.start() if end else len(page)
+    text(page[begin:])
     close(0)
     return tree
 
