@@ -6,7 +6,8 @@ dictionary; the language with the smallest sum wins. ``margin`` is the runner-up
 is narrower than ``min_margin`` is marked as rejected.
 
 Defined results: null text and text without a letter is ``und`` with score 0; equal sums go to the smaller name; with
-no labelled text everything is ``und``; repeated rows and further columns change nothing.
+no labelled text everything is ``und``; repeated rows and further columns change nothing. Texts of fewer than ``SHORT``
+bytes are repeated up to that size, as a compressor stores a few bytes as they are and tells no languages apart.
 """
 
 from __future__ import annotations
@@ -32,11 +33,13 @@ def normalise(text: str) -> bytes:
 def learn(train: DataFrame, *, text: str = "text", label: str = "lang", dictionary_bytes: int = 32 << 10, piece_chars: int = 1024, max_labels: int = 1024) -> dict[str, bytes]:
     """Dictionary content per label, from a sample of at most about ``2 * dictionary_bytes`` of text per label.
 
-    The sample is drawn by a hash of the text, so equal texts count once and reruns agree; it doesn't depend on how
-    the table is split.
+    The sample is drawn by a hash of the text, and texts of a label are counted and drawn once however often they occur,
+    so no label is lost to repeated rows; it doesn't depend on how the table is split. A label none of whose drawn pieces
+    holds a letter can't be told by compression and isn't learnt.
     """
     rows = train.where(F.col(text).isNotNull() & F.col(label).isNotNull()).select(F.col(text).alias("text"), F.col(label).alias("label"))
-    counts = rows.groupBy("label").agg(F.count("*").alias("n"), F.sum(F.least(F.length("text"), F.lit(piece_chars))).alias("chars")).orderBy("label").limit(max_labels + 1).collect()
+    once = rows.groupBy("label", F.xxhash64("text").alias("mark")).agg(F.max(F.least(F.length("text"), F.lit(piece_chars))).alias("chars"))
+    counts = once.groupBy("label").agg(F.sum("chars").alias("chars")).orderBy("label").limit(max_labels + 1).collect()
     if len(counts) > max_labels:
         raise ValueError(f"more than {max_labels} labels")
     if not counts:
@@ -51,9 +54,11 @@ def learn(train: DataFrame, *, text: str = "text", label: str = "lang", dictiona
         own = out.setdefault(r["label"], bytearray())
         if len(own) < dictionary_bytes:
             own += normalise(r["piece"]) + b" "
+    out = {k: v for k, v in out.items() if v.strip()}
     least = min((len(v) for v in out.values()), default=0)
     # equal sizes, unless a label has very little text: no language gains by a larger dictionary
-    return {k: bytes(v[-max(least, dictionary_bytes // 4) :]) for k, v in out.items() if len(v.strip()) >= 8}
+    kept = {k: bytes(v[-max(least, dictionary_bytes // 4) :]) for k, v in out.items()}
+    return {k: v * (8 // len(v) + 1) if len(v) < 8 else v for k, v in kept.items()}  # zstandard takes 8 bytes or more
 
 
 class Coder:
