@@ -132,16 +132,32 @@ def _rounded(cur: DataFrame, max_rate: int, head: int, parts: int = 48) -> DataF
 
 
 def take_mix(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", source: str = "source", max_rate: int = 3, weights: DataFrame | None = None) -> DataFrame:
-    """``docs`` with each document repeated as often as the mix takes it (0 to ``max_rate`` times). All columns stay."""
+    """``docs`` with each document repeated as often as the mix takes it (0 to ``max_rate`` times). All columns stay.
+
+    Rows that agree in id, source and text hash are one group, whose copies are dealt as evenly as whole copies go: row i
+    of n takes what comes between i / n and (i + 1) / n of them, so none is lost and none is added.
+    """
     plan = mix(docs, doc_id=doc_id, text=text, source=source, max_rate=max_rate, weights=weights)
-    # rows that agree in id, source and text hash are taken as one group: the mean of their copies, dealt by rank
-    per = staged(plan.groupBy("doc_id", "source", "tie2").agg(F.sum("copies").alias("all"), F.count("*").alias("rows"), F.max("copies").alias("most")).where(F.col("all") > 0))
-    same = per.select(F.col("doc_id").alias("__d"), F.col("source").alias("__s"), F.col("tie2").alias("__h"), "all", "rows")
-    names = {n: fresh(docs, n) for n in ("all_", "rows_", "copy_")}
-    joined = docs.join(
-        same.select("__d", "__s", "__h", F.col("all").alias(names["all_"]), F.col("rows").alias(names["rows_"])),
-        docs[doc_id].eqNullSafe(F.col("__d")) & docs[source].eqNullSafe(F.col("__s")) & F.xxhash64(docs[text]).eqNullSafe(F.col("__h")),
-    ).drop("__d", "__s", "__h")
-    # with one row per group (the usual case) all copies are its own; equal rows share them as evenly as whole copies go
-    copies = F.when(F.col(names["rows_"]) == 1, F.col(names["all_"])).otherwise(F.ceil(F.col(names["all_"]) / F.col(names["rows_"])))
-    return joined.withColumn(names["copy_"], F.explode(F.sequence(F.lit(1), copies.cast("int")))).drop(*names.values())
+    d, s, h, every, rows, nth, part, copy = (fresh(docs, n) for n in ("mix_id", "mix_source", "mix_hash", "mix_all", "mix_rows", "mix_nth", "mix_part", "mix_copy"))
+    groups = plan.groupBy(F.col("doc_id").alias(d), F.col("source").alias(s), F.col("tie2").alias(h)).agg(F.sum("copies").alias(every), F.count("*").alias(rows))
+    groups = staged(groups.where(F.col(every) > 0))
+    same = F.col(f"`{doc_id}`").eqNullSafe(F.col(d)) & F.col(f"`{source}`").eqNullSafe(F.col(s)) & F.xxhash64(F.col(f"`{text}`")).eqNullSafe(F.col(h))
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    out = docs.join(groups.where(F.col(rows) == 1), same).withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(every).cast("int")))).select(*names)
+    several = groups.where(F.col(rows) > 1)
+    if not several.limit(1).count():
+        return out
+    # rows are numbered as they are written: in each part of the table, then on from the parts before
+    held = staged(docs.join(several, same).withColumn(nth, F.monotonically_increasing_id())).withColumn(part, F.shiftright(nth, 33))
+    key = [d, s, h]
+    before = Window.partitionBy(*key).orderBy(part).rowsBetween(Window.unboundedPreceding, -1)
+    offsets = held.groupBy(*key, part).count().withColumn("before", F.coalesce(F.sum("count").over(before), F.lit(0)))
+    offsets = offsets.select(*[F.col(k).alias(f"{k}_") for k in key], F.col(part).alias(f"{part}_"), F.col("before").alias(copy))
+    meet = F.col(part) == F.col(f"{part}_")
+    for k in key:
+        meet &= F.col(k).eqNullSafe(F.col(f"{k}_"))
+    inside = F.row_number().over(Window.partitionBy(*key, part).orderBy(nth)) - 1
+    numbered = held.withColumn(nth, inside).join(offsets, meet).withColumn(nth, F.col(nth) + F.col(copy))
+    share = F.floor((F.col(nth) + 1) * F.col(every) / F.col(rows)) - F.floor(F.col(nth) * F.col(every) / F.col(rows))
+    dealt = numbered.withColumn(copy, share.cast("int")).where(F.col(copy) > 0)
+    return out.unionByName(dealt.withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(copy)))).select(*names))
