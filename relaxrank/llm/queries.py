@@ -140,7 +140,7 @@ ORACLES: dict[str, str] = {
         dw AS (SELECT doc_id, k, i, array_to_string(w[i:i + k - 1], ' ') AS win FROM (SELECT d.doc_id, d.w, ks.k, unnest(range(1, len(d.w) - ks.k + 2)) AS i FROM d, ks)),
         hit AS (SELECT doc_id, i, k, item_id FROM dw JOIN bw USING (k, win)),
         hw AS (SELECT doc_id, count(DISTINCT i + j) AS n_hit FROM hit, range(10) AS r(j) WHERE j < k GROUP BY doc_id),
-        hi AS (SELECT doc_id, count(*) AS n_items, string_agg(item_id::VARCHAR, ',' ORDER BY item_id::VARCHAR) AS items FROM (SELECT DISTINCT doc_id, item_id FROM hit) GROUP BY doc_id)
+        hi AS (SELECT doc_id, count(item_id) AS n_items, string_agg(item_id::VARCHAR, ',' ORDER BY item_id::VARCHAR) AS items FROM (SELECT DISTINCT doc_id, item_id FROM hit) GROUP BY doc_id)
         SELECT d.doc_id, coalesce(len(w), 0)::BIGINT AS n_words, coalesce(n_hit, 0)::BIGINT AS n_hit, coalesce(n_items, 0)::BIGINT AS n_items,
                sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
         FROM d LEFT JOIN hw USING (doc_id) LEFT JOIN hi USING (doc_id)""",
