@@ -4,7 +4,8 @@ codes, asymmetric distance tables, and exact reranking.
 The coarse centroids and the code books are fitted on a sample of at most ``sample_rows`` vectors; every vector is
 indexed. A list is dealt out in chunks of at most about ``chunk_rows`` vectors, so a list that holds a third of all
 vectors is searched by many tasks. A query goes to the chunks of the lists whose centroids have the largest inner
-product with it: ``probe_share`` of all lists, at least ``probes`` of them and as many as hold ``enough`` vectors. Each
+product with it: as many as held ``aim`` of the nearest neighbours within the sample (see ``probes_for``), at least
+``probes`` of them and as many as hold ``enough`` vectors. Each
 chunk ranks its vectors by the query's table against the codes and reranks on the vectors themselves all that come
 within ``slack`` times the codes' error of the k-th, however many these are (near copies have equal codes). It returns
 its k best, and the k best of all chunks are the answer.
@@ -84,6 +85,26 @@ def fit(sample: np.ndarray, lists: int, part_width: int = 4, codes: int = 256, s
     return index
 
 
+def probes_for(sample: np.ndarray, index: Index, k: int, aim: float, asks: int = 400, seed: int = 7) -> int:
+    """The number of lists that a query must go to for a share ``aim`` of its ``k`` nearest, measured on the sample: exact
+    neighbours of ``asks`` of its vectors among all of them, and the place of their lists in each query's order."""
+    rng = np.random.default_rng(seed)
+    at = nearest(sample, index.centroids)
+    own = rng.choice(len(sample), min(asks, len(sample)), replace=False)
+    places = []
+    for lo in range(0, len(own), 64):
+        q = sample[own[lo : lo + 64]]
+        scores = q @ sample.T
+        scores[np.arange(len(q)), own[lo : lo + 64]] = -np.inf
+        depth = min(k, len(sample) - 1)
+        if depth < 1:
+            return len(index.centroids)
+        best = np.argpartition(-scores, depth - 1, axis=1)[:, :depth]
+        order = np.argsort(np.argsort(-(q @ index.centroids.T), axis=1, kind="stable"), axis=1)
+        places.append(np.take_along_axis(order, at[best], axis=1).ravel())
+    return int(np.quantile(np.concatenate(places), aim, method="higher")) + 1
+
+
 def usable(vectors: DataFrame, vec_id: str = "vec_id", vector: str = "embedding") -> DataFrame:
     """vec_id and the vector's doubles as bytes, of the rows that take part."""
     v = F.col("v")
@@ -106,7 +127,7 @@ def _matrix(column) -> np.ndarray:
     return np.frombuffer(raw, "<f8").reshape(len(column), -1) if len(column) else np.empty((0, 1))
 
 
-def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, probes: int = 16, probe_share: float = 0.8, max_lists: int = 2048, slack: float = 2.0, enough: int = 2000, sample_rows: int = 20_000, chunk_rows: int = 8192, seed: int = 7) -> DataFrame:
+def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, probes: int = 4, aim: float = 0.98, max_lists: int = 2048, slack: float = 2.0, enough: int = 1000, sample_rows: int = 20_000, chunk_rows: int = 8192, seed: int = 7) -> DataFrame:
     """query_id, rank, vec_id, score for the rows whose id is divisible by ``every``, against all rows."""
     rows = staged(usable(vectors, vec_id, vector))
     n = rows.count()
@@ -118,6 +139,7 @@ def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embeddi
     lists = max(1, min(max_lists, round(6 * n**0.25), len(sample) // 8))
     index = fit(sample, lists, seed=seed)
     lists = len(index.centroids)
+    wanted = max(probes, probes_for(sample, index, k, aim, seed=seed))
     shared = rows.sparkSession.sparkContext.broadcast(index)
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,7 +163,7 @@ def search(vectors: DataFrame, *, vec_id: str = "vec_id", vector: str = "embeddi
             out: list[tuple] = []
             for i, ranked in enumerate(order):
                 held = np.cumsum(sizes[ranked])
-                take = max(min(probes, lists), round(probe_share * lists), int(np.searchsorted(held, enough)) + 1)
+                take = max(wanted, int(np.searchsorted(held, enough)) + 1)
                 for at in ranked[:take].tolist():
                     out += [(i, at, c) for c in range(chunks[at]) if sizes[at]]
             raw = b.column(1).to_pylist()
