@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import uuid
 
@@ -19,13 +20,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share, from spark.checkpoint.dir; a local one only where that is unset."""
-    where = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder that all executors share, from spark.checkpoint.dir. Where that is unset: a local one in local mode, an
+    error on a cluster, whose executors would each write to their own disk."""
+    where = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("relaxrank.local.dir", None)
     if not where:
-        where = spark.conf.get("relaxrank.local.dir", None)
-        if not where:
-            where = tempfile.mkdtemp(prefix="relaxrank-")
-            spark.conf.set("relaxrank.local.dir", where)
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        where = tempfile.mkdtemp(prefix="relaxrank-")
+        spark.conf.set("relaxrank.local.dir", where)
     return where.rstrip("/")
 
 
@@ -48,6 +50,18 @@ def staged(df: DataFrame, *drop: DataFrame) -> DataFrame:
     return out
 
 
+def made() -> set[str]:
+    """The staged tables that there are."""
+    return set(_STAGED)
+
+
+def keep_only(df: DataFrame, before: set[str]) -> DataFrame:
+    """Delete the tables staged since ``before`` but that of ``df``, itself staged and all that is still read."""
+    for path in [p for p in _STAGED if p not in before and p != df._staged_at]:
+        release(df.sparkSession, path)
+    return df
+
+
 def release(spark: SparkSession, path: str | None = None) -> None:
     """Delete one staged table, or all of them; call it when the results that read them are written."""
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()

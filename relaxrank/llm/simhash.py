@@ -114,24 +114,28 @@ def entries(fps: np.ndarray, plan: list[tuple[int, int, int]]) -> tuple[np.ndarr
 
 
 def forest(fps: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """Index pairs of a spanning forest of the links among distinct fingerprints (n, words) of uint64; every node hangs on
-    a nearest one already reached."""
+    """Index pairs that connect the links among distinct fingerprints (n, words) of uint64 as a spanning forest does.
+
+    Many fingerprints are cut by the bits in which they differ at all: these bits go into radius + 1 parts, and a pair
+    within the radius agrees in one. Each part that is shared drops out of the bits that still differ, so the cuts end, at
+    the latest where no more than ``radius`` bits are left and all are within it.
+    """
     n = len(fps)
-    if n > 4096:  # pairs within the radius agree in one of radius + 1 parts: split on each of them
-        flat, out = fps[:, 0], []
-        step = 64 * fps.shape[1] // (radius + 1)
-        if fps.shape[1] == 1:
-            for i in range(radius + 1):
-                part = (flat >> np.uint64(i * step)) & np.uint64((1 << (step if i < radius else 64 - i * step)) - 1)
-                order = np.argsort(part, kind="stable")
-                cuts = np.flatnonzero(np.diff(part[order])) + 1
-                for group in np.split(order, cuts):
-                    if 1 < len(group) < n:
-                        out += [(int(group[a]), int(group[b])) for a, b in forest(fps[group], radius)]
-                    elif len(group) == n:
-                        return _prim(fps, radius)
-            return out
-    return _prim(fps, radius)
+    if n <= 1024:
+        return _prim(fps, radius)
+    bits = np.unpackbits(np.ascontiguousarray(fps.astype(">u8")).view(np.uint8).reshape(n, -1), axis=1)
+    vary = np.flatnonzero(bits.min(axis=0) != bits.max(axis=0))
+    if len(vary) <= radius:
+        return [(0, i) for i in range(1, n)]
+    out: list[tuple[int, int]] = []
+    for part in np.array_split(vary, radius + 1):
+        value = np.packbits(bits[:, part], axis=1)
+        order = np.lexsort(value.T[::-1])
+        cuts = np.flatnonzero((value[order][1:] != value[order][:-1]).any(axis=1)) + 1
+        for group in np.split(order, cuts):
+            if len(group) > 1:
+                out += [(int(group[a]), int(group[b])) for a, b in forest(fps[group], radius)]
+    return out
 
 
 def _prim(fps: np.ndarray, radius: int) -> list[tuple[int, int]]:
@@ -407,9 +411,10 @@ def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
 
 def drop_near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
     """``docs`` with one document of each group of near copies. All columns stay; fully repeated rows become one."""
-    gone = staged(near_copies(docs, doc_id=doc_id, text=text, words=words, similarity=similarity)).withColumnsRenamed({"doc_id": "__gone", "mark": "__mark"})
-    left = docs.join(gone, docs[doc_id].eqNullSafe(F.col("__gone")) & F.xxhash64(docs[text]).eqNullSafe(F.col("__mark")), "left_anti")
-    twice = docs.groupBy(doc_id, F.xxhash64(text).alias("__mark")).count().where("count > 1")
+    of, mark = fresh(docs, "near_copy"), fresh(docs, "near_mark")
+    gone = staged(near_copies(docs, doc_id=doc_id, text=text, words=words, similarity=similarity)).withColumnsRenamed({"doc_id": of, "mark": mark})
+    left = docs.join(gone, docs[doc_id].eqNullSafe(F.col(of)) & F.xxhash64(docs[text]).eqNullSafe(F.col(mark)), "left_anti")
+    twice = docs.groupBy(F.col(f"`{doc_id}`").alias(of), F.xxhash64(F.col(f"`{text}`")).alias(mark)).count().where("count > 1")
     if not twice.limit(1).count():
         return left
     key = fresh(docs, "mark")
