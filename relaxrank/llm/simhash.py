@@ -309,8 +309,20 @@ def min_keys(hashes: np.ndarray, keys: int, rows: int) -> np.ndarray:
     return (least * mix).reshape(keys, rows).sum(axis=1, dtype=np.uint64)
 
 
+#: Longs of a set's parity sketch.
+PARITY = 16
+
+
+def parity(hashes: np.ndarray, longs: int = PARITY) -> np.ndarray:
+    """Which of 64 * ``longs`` cells hold an odd number of a set's hashes. Two sets differ in as many hashes as their
+    sketches differ in bits, or more: each hash that only one of them has turns one bit."""
+    bits = np.bincount((hashes >> np.uint64(20)).astype(np.int64) % (64 * longs), minlength=64 * longs) & 1
+    return np.packbits(bits.astype(np.uint8)).view(">i8").astype(np.int64)
+
+
 def _marks(words: int, keys: int, rows: int):
-    """Half the SHA-256 of the normalised text, how many distinct shingles it has, and its keys (none without words)."""
+    """Half the SHA-256 of the normalised text, how many distinct shingles it has, its keys (none without words) and the
+    parity sketch of its shingles."""
 
     def run(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in parts:
@@ -319,11 +331,11 @@ def _marks(words: int, keys: int, rows: int):
                 t = t if isinstance(t, str) else ""
                 own = b" ".join(t.encode("utf-8", "surrogatepass").lower().split())
                 found = _shingles(t, words)
-                out.append((hashlib.sha256(own).digest()[:16], len(found), min_keys(found, keys, rows).view(np.int64).tolist() if len(found) else []))
-            yield pd.DataFrame(out, columns=["tk", "size", "keys"])
+                out.append((hashlib.sha256(own).digest()[:16], len(found), min_keys(found, keys, rows).view(np.int64).tolist() if len(found) else [], parity(found).tolist()))
+            yield pd.DataFrame(out, columns=["tk", "size", "keys", "odd"])
 
     run.__annotations__ = {"parts": Iterator[pd.Series], "return": Iterator[pd.DataFrame]}
-    return F.pandas_udf(run, "tk binary, size long, keys array<long>")
+    return F.pandas_udf(run, "tk binary, size long, keys array<long>, odd array<long>")
 
 
 def _shingles(text: str | None, words: int) -> np.ndarray:
@@ -340,39 +352,52 @@ def _shingle_set(words: int):
     return F.pandas_udf(run, "array<long>")
 
 
-def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame], similarity: float, most: int = 1024) -> DataFrame:
+def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame], similarity: float, most: int = 4096) -> DataFrame:
     """(node, root) of the components of all links that ``confirm`` keeps of the pairs (src, dst) under one key of ``met``
-    (key, node, size).
-
-    Every pair under a key is given to ``confirm``, unless confirmed links connect it already or the sizes alone keep its
-    similarity down. The nodes of a key are numbered; a round pairs the next block of them (1, 4, 16, up to ``most``)
-    with all later ones, and a key ends when those that it has left are of one component. So a group of alike nodes takes
-    about one pair a node and key, and only nodes that share keys without being alike take all their pairs. ``sets_of``
-    gives what ``confirm`` compares, for (node) of all nodes that share a key.
+    (key, node, size, odd: the parity sketch).
+
+    Every pair under a key is given to ``confirm``, unless confirmed links connect it already, or the sizes or the sketches
+    alone prove its similarity lower. The nodes of a key are numbered, those that share most keys with others first: near
+    the middle of a group, alike to most of it. A round pairs the next block of them (1, 64, then ``most``) with all later
+    ones, and a key ends when those that it has left are of one component. So a group of alike nodes takes about one
+    pair a node and key, and only nodes that might be alike without being so take more. ``sets_of`` gives what ``confirm``
+    compares, for (node) of all nodes that share a key.
     """
     of = Window.partitionBy("key")
-    left = met.withColumns({"n": F.count("*").over(of), "nth": F.row_number().over(of.orderBy("node"))}).where("n > 1")
-    left = staged(left.select("key", "node", "size", "nth", F.col("node").alias("root")))
+    shared = met.withColumn("n", F.count("*").over(of)).where("n > 1")
+    shared = staged(shared)
+    known = shared.groupBy("node").agg(F.sum("n").alias("known"))
+    left = shared.join(known, "node").withColumn("nth", F.row_number().over(of.orderBy(F.desc("known"), "node")))
+    odds = [f"o{i}" for i in range(PARITY)]
+    left = staged(left.select("key", "node", "size", "nth", F.col("node").alias("root"), *[F.col("odd")[i].alias(o) for i, o in enumerate(odds)]), shared)
     sets, roots, tried = None, None, None
     end, step = 1, 1
     while left.limit(1).count():
         sets = sets or staged(sets_of(left.select("node").distinct()))
         end += step
-        first = left.where(F.col("nth") < end).select("key", F.col("node").alias("a"), F.col("nth").alias("i"), F.col("root").alias("ra"), F.col("size").alias("na"))
-        later = left.select("key", F.col("node").alias("b"), F.col("nth").alias("j"), F.col("root").alias("rb"), F.col("size").alias("nb"))
-        close = F.least("na", "nb") / F.greatest("na", "nb") >= similarity
-        pairs = first.join(later, "key").where("i < j AND ra <> rb").where(close).select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+        side = lambda x, rows: rows.select("key", *[F.col(c).alias(f"{x}_{c}") for c in ("node", "nth", "root", "size", *odds)])
+        first, later = side("a", left.where(F.col("nth") < end)), side("b", left)
+        total = F.col("a_size") + F.col("b_size")
+        close = F.least("a_size", "b_size") / F.greatest("a_size", "b_size") >= similarity
+        apart = sum((F.bit_count(F.col(f"a_{o}").bitwiseXOR(F.col(f"b_{o}"))) for o in odds), F.lit(0))
+        # sets of Jaccard similarity s differ in total * (1 - s) / (1 + s) members
+        might = apart <= total * ((1 - similarity) / (1 + similarity)) + 1e-6
+        here = (F.col("a_nth") < F.col("b_nth")) & (F.col("a_root") != F.col("b_root")) & close & might
+        pairs = first.join(later.withColumnRenamed("key", "b_key"), (F.col("key") == F.col("b_key")) & here)
+        pairs = pairs.select(F.least("a_node", "b_node").alias("src"), F.greatest("a_node", "b_node").alias("dst")).distinct()
         pairs = staged(pairs if tried is None else pairs.join(tried, ["src", "dst"], "left_anti"))
         tried = pairs if tried is None else tried.unionByName(pairs)
-        found = confirm(pairs, sets)
-        if roots is not None:
-            found = found.unionByName(roots.where("node <> root").select(F.col("node").alias("src"), F.col("root").alias("dst")))
-        roots = staged(components(found))
-        rest = left.where(F.col("nth") >= end).select("key", "node", "size", "nth").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        rest = left.where(F.col("nth") >= end)
+        if pairs.limit(1).count():
+            found = confirm(pairs, sets)
+            if roots is not None:
+                found = found.unionByName(roots.where("node <> root").select(F.col("node").alias("src"), F.col("root").alias("dst")))
+            roots = staged(components(found))
+            rest = rest.drop("root").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
         rest = rest.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of)}).where("low <> high")
-        left = staged(rest.select("key", "node", "size", "nth", "root"), left)
-        step = min(most, 4 * step)
-    return roots if roots is not None else left.select("node", "root")
+        left = staged(rest.select(*left.columns), left)
+        step = min(most, 64 * step)
+    return roots if roots is not None else met.select("node", F.col("node").alias("root")).limit(0)
 
 
 def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -387,9 +412,9 @@ def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     """
     own = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(text).alias("mark"), F.col(text).alias("text"))
     marked = staged(own.select("doc_id", "mark", _marks(words, *bands(similarity))("text").alias("f")).select("doc_id", "mark", "f.*").withColumn("node", F.xxhash64("tk")))
-    nodes = marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys"), F.min(F.struct("doc_id", "mark")).alias("least"))
+    nodes = marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys"), F.first("odd").alias("odd"), F.min(F.struct("doc_id", "mark")).alias("least"))
     nodes = staged(nodes)
-    met = nodes.select("node", "size", F.posexplode("keys").alias("band", "key")).select(F.xxhash64("band", "key").alias("key"), "node", "size")
+    met = nodes.select("node", "size", "odd", F.posexplode("keys").alias("band", "key")).select(F.xxhash64("band", "key").alias("key"), "node", "size", "odd")
 
     def sets_of(ends: DataFrame) -> DataFrame:
         at = nodes.join(ends, "node").select("node", F.col("least.doc_id").alias("d"), F.col("least.mark").alias("m"))
