@@ -81,16 +81,20 @@ def dependency_similarity(query: Query, weights: dict[str, float], known: dict[s
     return out
 
 
-def dependency_relax(df: DataFrame, r: Relaxation, weights: dict[str, float], threshold: float, steps: int | None = None) -> DataFrame:
-    """Rows that miss at most ``steps`` conditions (by default any number: one dropped, then pairs, up to all) and are
-    more similar than the threshold, in one scan: the union of all relaxations, whatever order they are taken in."""
-    steps = len(r.original.conditions) if steps is None else steps
-    sim = dependency_similarity(r.original, weights, r.known)
+def dependency_predicate(query: Query, weights: dict[str, float], known: dict[str, dict[str, float]], threshold: float, steps: int | None = None):
+    """Whether a row meets all conditions, or misses at most ``steps`` (by default any number: one dropped, then pairs, up to
+    all) and is more similar than the threshold: the union of all relaxations, whatever order they are taken in."""
+    steps = len(query.conditions) if steps is None else steps
     missed = F.lit(0)
-    for c in r.original.conditions:
+    for c in query.conditions:
         missed += F.when(c.column(), 0).otherwise(1)
-    scored = df.withColumn("similarity", sim)
-    return scored.where((missed <= steps) & ((missed == 0) | (F.col("similarity") > threshold)))
+    return (missed <= steps) & ((missed == 0) | (dependency_similarity(query, weights, known) > threshold))
+
+
+def dependency_relax(df: DataFrame, r: Relaxation, weights: dict[str, float], threshold: float, steps: int | None = None) -> DataFrame:
+    """The rows of ``dependency_predicate`` with their similarity, in one scan."""
+    scored = df.withColumn("similarity", dependency_similarity(r.original, weights, r.known))
+    return scored.where(dependency_predicate(r.original, weights, r.known, threshold, steps))
 
 
 def uniform_relax(df: DataFrame, query: Query, threshold: float, others: list[str]) -> Relaxation:

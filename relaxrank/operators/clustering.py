@@ -163,14 +163,16 @@ def rand_index(a, b) -> float:
     return float(same[i, j].mean()) if len(i) else 1.0
 
 
-def planted(spark: SparkSession, n: int, m: int, l: int, noise: int, seed: int = 1) -> DataFrame:
-    """``m`` orders of ``n`` items, each a random centre with ``noise`` swaps: ``order_id, cluster, pos``."""
+def planted(spark: SparkSession, n: int, m: int, l: int, noise: int, seed: int = 1, uneven: bool = False) -> DataFrame:
+    """``m`` orders of ``n`` items, each a random centre with ``noise`` swaps: ``order_id, cluster, pos``. Clusters have
+    equal sizes, or sizes that fall like 1, 1/2, 1/3, ... (``uneven``)."""
+    share = np.cumsum(1 / np.arange(1, l + 1))
 
     def make(batches):
         for pdf in batches:
             out = []
             for k in pdf["id"]:
-                c = int(k) % l
+                c = int(np.searchsorted(share, (int(k) + 0.5) / m * share[-1])) if uneven else int(k) % l
                 pos = np.random.default_rng([seed, 0, c]).permutation(n) + 1
                 rng = np.random.default_rng([seed, 1, noise, int(k)])
                 for _ in range(noise):

@@ -33,6 +33,16 @@ def half_life(ranked: DataFrame) -> DataFrame:
     return both.select("query_id", "raw", F.coalesce(F.try_divide("raw", "best"), F.lit(0.0)).alias("normalised"))
 
 
+def half_life_of(ranked: DataFrame, relevant: DataFrame) -> DataFrame:
+    """Half-life utility of lists that show a part of what is relevant: ``query_id`` is ``query|method``, ``relevant`` has the
+    number of relevant rows of each query, and the best arrangement shows as many of them as the list is long."""
+    gain = ranked.groupBy("query_id").agg(F.sum(half_life_gain(F.col("relevant"), F.col("rank"))).alias("raw"), F.max("rank").alias("shown"))
+    own = relevant.select(F.col("query_id").cast("string").alias("q"), "n")
+    best = F.aggregate(F.sequence(F.lit(1), F.greatest(F.least("shown", "n"), F.lit(1)).cast("int")), F.lit(0.0), lambda s, i: s + half_life_gain(F.lit(1), i))
+    joined = gain.join(own, F.substring_index("query_id", "|", 1) == F.col("q"))
+    return joined.select("query_id", "raw", (F.col("raw") / best).alias("normalised"))
+
+
 def order_accuracy(order: DataFrame, truth: DataFrame) -> DataFrame:
     """Share of items of ``key, pos`` at the same position in both orders."""
     same = truth.join(order.select("key", F.col("pos").alias("got")), "key", "left")

@@ -369,6 +369,12 @@ def cluster_cost_ratio(spark, d):
     return study.cluster_noise(spark, CENTRES)
 
 
+@register("cluster_cost_ratio_uneven")
+def cluster_cost_ratio_uneven(spark, d):
+    """The same with clusters of unequal size, at three noise levels and another seed."""
+    return study.cluster_noise(spark, CENTRES, noises=(2, 16, 128), seeds=(5,), uneven=True)
+
+
 @register("order_accuracy")
 def order_accuracy(spark, d):
     return study.order_accuracy(spark)
@@ -427,10 +433,21 @@ def approx_keys(spark, d):
 
 @register("study")
 def study_query(spark, d):
-    """Recall and ranking precision of every method for 15 queries of simulated subjects."""
+    """Recall, ranking precision and overlap of every method for 15 queries of simulated buyers."""
     return study.run(spark, d)
 
 
+@register("online_time")
+def online_time(spark, d):
+    """Seconds of the phases, and of a query over growing numbers of representatives."""
+    return study.online_time(spark, d)
+
+
+@register("ablations")
+def ablations(spark, d):
+    return study.ablations(spark, d)
+
+
 @register(
     "half_life_raw",
     "SELECT o_orderpriority AS query_id, round(sum(CASE WHEN o_orderstatus = 'F' THEN 1 ELSE 0 END / pow(2, (r - 1) / 9.0)), 6) AS raw FROM (SELECT *, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 30 GROUP BY 1",

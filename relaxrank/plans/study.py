@@ -2,31 +2,89 @@
 
 from __future__ import annotations
 
+import time
+from functools import reduce
+
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from relaxrank.model import Query, cat, num, where
-from relaxrank.operators import baselines, clustering, metrics, ordering, relax
+from relaxrank.operators import baselines, clustering, metrics, ordering, preferences, ranking, relax
 from relaxrank.plans import engine
 from relaxrank.sources import relations as rel
+from relaxrank.sources.staging import save_model
 
 THRESHOLD = 0.7
 POOL = 30
 
 
-def test_queries(relation: DataFrame, seed: int = 7) -> list[Query]:
-    """15 queries with 2.8 conditions on average, over values that occur."""
-    values = {a: sorted(r[0] for r in relation.select(a).distinct().collect()) for a in ("brand", "kind", "size_band")}
-    lo, hi = relation.agg(F.min("price"), F.max("price")).first()
+#: The relation of the studies: five categorical and two numeric attributes, a price with real spread.
+ATTRS = ["brand", "kind", "urgency", "segment", "ship_year"]
+DESCRIBING = [*ATTRS, "quantity_band"]
+MENTIONED = ["brand", "kind", "urgency"]
+BINNED = {"quantity": "quantity_band"}
+KEY = "offer_id"
+
+
+def relation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Offers with one key each; rows that agree in all parts of the key are one offer."""
+    parts = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber"]
+    named = rel.offers(spark, sf_dir).withColumn(KEY, F.concat_ws("-", *parts))
+    return save_model(named.select(KEY, *DESCRIBING, "price", "quantity").dropDuplicates([KEY]))
+
+
+def buyers_queries(df: DataFrame, seed: int = 7) -> list[tuple[str, Query]]:
+    """Three queries of each kind of buyer, 2.8 conditions on average, over values that occur."""
+    values = {a: sorted(r[0] for r in df.select(a).distinct().collect()) for a in ("brand", "kind", "urgency")}
+    lo, hi = df.agg(F.min("price"), F.max("price")).first()
     rng = np.random.default_rng(seed)
     out = []
     for i in range(15):
         parts = [cat("brand", str(rng.choice(values["brand"]))), num("price", "=", round(float(rng.uniform(lo, hi)), 1))]
         if i % 5:
-            third = ("kind", "size_band")[i % 2]
+            third = ("kind", "urgency")[i % 2]
             parts.append(cat(third, str(rng.choice(values[third]))))
-        out.append(where(*parts))
+        out.append((list(BUYERS)[i // 3], where(*parts)))
+    return out
+
+
+def _liking(attr: str, wanted: str) -> Column:
+    """What a buyer thinks of a value that isn't the wanted one: fixed, and unrelated to the data."""
+    mark = F.conv(F.substring(F.md5(F.concat(F.lit(f"{attr}|{wanted}|"), F.col(attr))), 1, 6), 16, 10).cast("double") / float(1 << 24)
+    return F.when(F.col(attr) == wanted, F.lit(1.0)).otherwise(0.6 * mark)
+
+
+#: What each kind of buyer cares about; none of it is a similarity of the methods.
+BUYERS = {
+    "thrifty": {"cheap": 0.6, "wanted": 0.4},
+    "loyal": {"brand": 0.7, "near": 0.2, "wanted": 0.1},
+    "bulk": {"large": 0.5, "near": 0.3, "wanted": 0.2},
+    "recent": {"recent": 0.4, "near": 0.3, "wanted": 0.3},
+    "mixed": {"near": 0.4, "wanted": 0.6},
+}
+
+
+def utility(buyer: str, q: Query, low: float, high: float) -> Column:
+    """A buyer's utility of a row, from 0 to 1."""
+    asked = next(c.value for c in q.conditions if c.attr == "price")
+    likings = [_liking(c.attr, c.value) for c in q.conditions if not c.numeric]
+    parts = {
+        "cheap": 1 - (F.col("price") - low) / (high - low),
+        "near": F.exp(-F.abs(F.col("price") - asked) / (0.1 * (high - low))),
+        "large": F.col("quantity") / 50.0,
+        "recent": (F.col("ship_year").cast("int") - 1995) / 6.0,
+        "brand": likings[0],
+        "wanted": sum(likings[1:], likings[0]) / len(likings),
+    }
+    return sum((w * parts[n] for n, w in BUYERS[buyer].items()), F.lit(0.0))
+
+
+def _per_query(columns: list[Column], default) -> Column:
+    """The column of a row's own query."""
+    out = F.lit(default)
+    for i, c in enumerate(columns):
+        out = F.when(F.col("query_id") == i, c).otherwise(out)
     return out
 
 
@@ -42,69 +100,139 @@ def pool(lists: list[DataFrame], filler: DataFrame, key: str, size: int = POOL,
     return first.orderBy("turn", mark, key).limit(size).select(key)
 
 
-def _judged(df: DataFrame, r: relax.Relaxation, query_id: int) -> DataFrame:
-    """Utility of rows to a simulated subject, who cares about conditions as they are rare, within 30 percent."""
-    rng = np.random.default_rng([11, query_id])
-    w = np.array(r.weights) * rng.uniform(0.7, 1.3, len(r.weights))
-    mine = relax.tuple_similarity(r.original, (w / w.sum()).tolist(), r.bands, r.known)
-    return df.withColumn("utility", mine)
-
-
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per query and method: recall of relevant pool rows and ranking precision.
+    """``query_id, buyer, method, measure, value``: recall and precision of retrieval, half-life ranking precision, and the
+    share of a buyer's ten preferred rows among the first ten; and the means over all queries (``query_id`` null).
 
-    A pool joins ten rows each of the method, the dependency baseline and a random order, filled at random to thirty;
-    the ten rows of most utility are relevant. The relaxed answer of the method is what all three rank.
+    A pool joins ten rows each of the method, the dependency baseline and a random order, filled at random to thirty; the
+    ten rows of most utility to the buyer are relevant and preferred. All three rank the method's relaxed answer. Pools,
+    judgments and measures of all queries are one plan keyed by query; only the three lists are made query by query.
     """
-    df = rel.catalog(spark, sf_dir).cache()
-    model = engine.learn(rel.sales(spark, sf_dir), df)
-    fixed = dict(baselines.dependency_weights(df, engine.DESCRIBING[:5] + ["price"]))
-    rows = []
-    for i, q in enumerate(test_queries(df)):
-        r = relax.rewrite(df, q, THRESHOLD, engine.DESCRIBING)
+    df = relation(spark, sf_dir)
+    model = engine.learn(df, df, attrs=MENTIONED, min_conf=0.03)
+    fixed = dict(baselines.dependency_weights(df, [*ATTRS, "price"]))
+    low, high = df.agg(F.min("price"), F.max("price")).first()
+    asked = buyers_queries(df)
+    rewritten = [relax.rewrite(df, q, THRESHOLD, DESCRIBING) for _, q in asked]
+    lists = []
+    for i, r in enumerate(rewritten):
         answers = relax.answer(df, r)
-        by_dependency = answers.withColumn("dep", baselines.dependency_similarity(q, fixed, r.known))
-        lists = {
-            "method": engine.rank(df, r, model, "p_partkey", 10),
-            "dependency": by_dependency.orderBy(F.desc("dep"), "p_partkey").limit(10),
-            "shuffle": baselines.shuffle_rank(answers, "p_partkey", 10),
-        }
-        ranked = {m: [x[0] for x in one.select("p_partkey").collect()] for m, one in lists.items()}
-        pool = list(dict.fromkeys(k for one in ranked.values() for k in one))
-        filler = [x[0] for x in baselines.shuffle_rank(df, "p_partkey", 2 * POOL, f"fill{i}").select("p_partkey").collect()]
-        pool = list(dict.fromkeys(pool + filler))[:POOL]
-        judged = _judged(df.where(F.col("p_partkey").isin(pool)), r, i)
-        relevant = {x[0] for x in judged.orderBy(F.desc("utility"), "p_partkey").limit(10).select("p_partkey").collect()}
-        in_pool = df.where(F.col("p_partkey").isin(pool))
-        found = {
-            "method": relax.answer(in_pool, r),
-            "dependency": baselines.dependency_relax(in_pool, r, fixed, THRESHOLD),
-            "boolean": in_pool.where(q.column()),
+        by_dependency = answers.withColumn("dep", baselines.dependency_similarity(r.original, fixed, r.known)).orderBy(F.desc("dep"), KEY).limit(10)
+        ways = {
+            "method": (engine.rank(df, r, model, KEY, 10, MENTIONED, BINNED), [F.desc("score"), F.desc("similarity"), F.col(KEY)]),
+            "dependency": (by_dependency, [F.desc("dep"), F.col(KEY)]),
+            "shuffle": (baselines.shuffle_rank(answers, KEY, 10), [F.col("mark"), F.col(KEY)]),
         }
-        for m, one in found.items():
-            hits = relevant & {x[0] for x in one.select("p_partkey").collect()}
-            rows.append((i, m, "recall", len(hits) / len(relevant) if relevant else 0.0))
-        for m, one in ranked.items():
-            gain = sum(2 ** (-j / 9) for j, k in enumerate(one) if k in relevant)
-            best = sum(2 ** (-j / 9) for j in range(min(10, len(relevant))))
-            rows.append((i, m, "precision", gain / best if best else 0.0))
-    df.unpersist()
-    return spark.createDataFrame(rows, "query_id int, method string, measure string, value double")
-
-
-def cluster_noise(spark: SparkSession, algorithms: dict, n: int = 300, m: int = 600, noises=(2, 4, 8, 16, 32, 64, 128)) -> DataFrame:
-    """Cost ratio and recovery of each algorithm over cluster counts and noise."""
+        for m, (one, order) in ways.items():
+            place = F.row_number().over(Window.orderBy(*order))  # ten rows
+            lists.append(one.select(F.lit(i).alias("query_id"), F.lit(m).alias("method"), KEY, place.alias("rank")))
+    ranked = save_model(reduce(DataFrame.unionByName, lists))
+    queries = F.explode(F.sequence(F.lit(0), F.lit(len(asked) - 1))).alias("query_id")
+    mark = F.md5(F.concat_ws("|", F.col("query_id").cast("string"), KEY))
+    some = df.select(KEY, queries).withColumn("n", F.row_number().over(Window.partitionBy("query_id").orderBy(mark, KEY))).where(F.col("n") <= 2 * POOL)
+    every = ranked.select("query_id", KEY, F.lit(0).alias("n")).unionByName(some.select("query_id", KEY, "n")).groupBy("query_id", KEY).agg(F.min("n").alias("n"))
+    pools = every.withColumn("at", F.row_number().over(Window.partitionBy("query_id").orderBy("n", KEY))).where(F.col("at") <= POOL)
+    judged = pools.select("query_id", KEY).join(df, KEY).withColumn("utility", _per_query([utility(b, q, low, high) for b, q in asked], 0.0))
+    best = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("utility"), KEY)) <= 10
+    judged = save_model(judged.withColumn("relevant", best.cast("int")))
+    marks = judged.select("query_id", KEY, "relevant", F.col("relevant").alias("preferred"))
+
+    def dependent(steps: int | None) -> Column:
+        return _per_query([baselines.dependency_predicate(r.original, fixed, r.known, THRESHOLD, steps) for r in rewritten], False)
+
+    finds = {
+        "method": _per_query([r.relaxed.column() for r in rewritten], False),
+        "dependency, 1 dropped": dependent(1),
+        "dependency, up to 2 dropped": dependent(2),
+        "dependency": dependent(None),
+        "boolean": _per_query([q.column() for _, q in asked], False),
+    }
+    out = []
+    for m, found in finds.items():
+        got = metrics.recall(judged.where(F.coalesce(found, F.lit(False))), marks, ["query_id", KEY])
+        out += [got.select("query_id", F.lit(m).alias("method"), F.lit(n).alias("measure"), F.col(n).alias("value")) for n in ("recall", "precision")]
+    placed = ranked.join(marks, ["query_id", KEY]).withColumn("of", F.col("query_id")).withColumn("query_id", F.concat_ws("|", "of", "method"))
+    gains = metrics.half_life_of(placed.select("query_id", "rank", "relevant"), marks.groupBy("query_id").agg(F.sum("relevant").alias("n")))
+    out.append(gains.select(F.substring_index("query_id", "|", 1).cast("int").alias("query_id"), F.substring_index("query_id", "|", -1).alias("method"), F.lit("ranking").alias("measure"), F.col("normalised").alias("value")))
+    overlap = metrics.top_overlap(ranked, marks, KEY)
+    out.append(overlap.select("query_id", "method", F.lit("top ten").alias("measure"), F.col("overlap").alias("value")))
+    buyer = F.element_at(F.array(*[F.lit(b) for b, _ in asked]), F.col("query_id") + 1).alias("buyer")
+    values = save_model(reduce(DataFrame.unionByName, out).select("query_id", buyer, "method", "measure", "value"))
+    mean = metrics.means(values, ["method", "measure"], "value")
+    return values.unionByName(mean.select(F.lit(None).cast("int").alias("query_id"), F.lit("all").alias("buyer"), "method", "measure", F.col("mean").alias("value")))
+
+
+def online_time(spark: SparkSession, sf_dir: str, sizes=(1, 2, 4, 8, 16, 32), repeats: int = 3) -> DataFrame:
+    """Seconds of each offline phase, and of a query online with growing numbers of representatives (the median of
+    ``repeats`` after one run to warm up), with the sorted reads that the threshold algorithm needs for ten rows."""
+    df, rows = relation(spark, sf_dir), []
+
+    def timed(f):
+        start = time.perf_counter()
+        return f(), time.perf_counter() - start
+
+    found, mining = timed(lambda: save_model(preferences.from_rules(preferences.rules(preferences.transactions(df, MENTIONED), min_conf=0.03))))
+    sigs = preferences.signatures(df, MENTIONED)
+    orders, ordering_s = timed(lambda: save_model(ordering.greedy(preferences.edges(found, sigs, MENTIONED), sigs)))
+    (ids, d), distances = timed(lambda: clustering.matrix(clustering.vectors(orders)))
+    for phase, seconds in (("mining", mining), ("orders", ordering_s), ("distances", distances)):
+        rows.append((phase, 0, seconds, None, len(ids)))
+    q = buyers_queries(df)[1][1]
+    r = relax.rewrite(df, q, THRESHOLD, DESCRIBING)
+    answers = save_model(relax.answer(df, r))
+    vector = save_model(ranking.query_vector(df, r, BINNED))
+    sims = save_model(ranking.context_similarity(vector, found))
+    for l in [x for x in sizes if x <= len(ids)] + [len(ids)]:
+        centres, picking = timed(lambda: clustering.star_greedy(d, l, "balanced"))
+        of = clustering.assign(d, centres)
+        groups = spark.createDataFrame([(ids[i], ids[c]) for i, c in enumerate(of)], "context_id string, rep_id string")
+        reps = save_model(ranking.group_similarity(sims, groups))
+        kept = save_model(orders.join(F.broadcast(reps.select(F.col("rep_id").alias("context_id"))), "context_id", "left_semi"))
+        ask = lambda: ranking.topk_scan(answers, ranking.group_scores(kept, reps), MENTIONED, KEY, 10).collect()  # noqa: B023, E731
+        ask()
+        online = sorted(timed(ask)[1] for _ in range(repeats))[repeats // 2]
+        _, reads = ranking.topk_threshold_rows(answers, kept, reps, MENTIONED, KEY, 10)
+        rows += [("clustering", l, picking, None, len(ids)), ("online", l, online, reads["sorted"], reads["list_rows"])]
+    return spark.createDataFrame(rows, "phase string, representatives int, seconds double, sorted_reads long, list_rows long")
+
+
+def ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the parts of the method change, over the fifteen queries: ``part, answers, without, kept``, where ``kept`` is the
+    share of the answers that the method gives without the part too.
+
+    Weights by query against equal ones, numeric similarity by the spread of values against relative differences.
+    """
+    df = relation(spark, sf_dir)
+    fixed = dict(baselines.dependency_weights(df, [*ATTRS, "price"]))
+    counts = {"weights": [], "numeric": []}
+    for _, q in buyers_queries(df):
+        r = relax.rewrite(df, q, THRESHOLD, DESCRIBING)
+        equal = baselines.uniform_relax(df, q, THRESHOLD, DESCRIBING)
+        has = F.coalesce(r.relaxed.column(), F.lit(False))
+        relative = baselines.dependency_predicate(q, {c.attr: w for c, w in zip(q.conditions, r.weights)} or fixed, r.known, THRESHOLD, None)
+        for part, other in (("weights", equal.relaxed.column()), ("numeric", relative)):
+            other = F.coalesce(other, F.lit(False))
+            counts[part].append(df.agg(F.count_if(has).alias("a"), F.count_if(other).alias("b"), F.count_if(has & other).alias("c")))
+    rows = [reduce(DataFrame.unionByName, ones).agg(F.lit(p).alias("part"), F.sum("a").alias("answers"), F.sum("b").alias("without"), F.try_divide(F.sum("c"), F.sum("a")).alias("kept")) for p, ones in counts.items()]
+    return reduce(DataFrame.unionByName, rows)
+
+
+def cluster_noise(spark: SparkSession, algorithms: dict, n: int = 300, m: int = 600, noises=(2, 4, 8, 16, 32, 64, 128), seeds=(1,), uneven: bool = False) -> DataFrame:
+    """Cost ratio and recovery of each algorithm over cluster counts and noise, for several seeds; ``uneven`` clusters have
+    sizes that fall like 1, 1/2, 1/3, ..."""
     rows = []
-    for l in (8, 16):
+    for l, seed in ((l, seed) for l in (8, 16) for seed in seeds):
         for noise in noises:
-            orders = clustering.planted(spark, n, m, l, noise)
-            base = clustering.planted_cost(orders, n, l)
+            orders = save_model(clustering.planted(spark, n, m, l, noise, seed, uneven))
+            base = clustering.planted_cost(orders, n, l, seed)
             ids, d = clustering.matrix(orders.select("order_id", "pos"))
+            of = dict(orders.select("order_id", "cluster").collect())
+            truth = np.array([of[i] for i in ids])
             for name, pick in algorithms.items():
                 centres = pick(d, l)
-                recovered = clustering.rand_index(clustering.assign(d, centres), np.array(ids) % l)
-                rows.append((l, noise, name, clustering.cost(d, centres) / base, recovered))
-    return spark.createDataFrame(rows, "l int, noise int, algorithm string, ratio double, recovered double")
+                recovered = clustering.rand_index(clustering.assign(d, centres), truth)
+                rows.append((l, noise, seed, name, clustering.cost(d, centres) / base, recovered))
+    return spark.createDataFrame(rows, "l int, noise int, seed int, algorithm string, ratio double, recovered double")
 
 
 def order_accuracy(spark: SparkSession, n: int = 50, trials: int = 20, wrong: float = 0.2, seed: int = 3) -> DataFrame:
