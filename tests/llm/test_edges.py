@@ -27,7 +27,7 @@ def odd(tmp_path_factory):
     pd.DataFrame({"item_id": [1, None, 3], "text": [" ".join(PROSE.split()[5:20]), "nothing here", None]}).astype({"item_id": "Int64"}).to_parquet(d / "benchmark.parquet")
     vectors = [[1.0, 0.0], [1.0, 0.0], None, [0.0, 0.0], [float("nan"), 1.0], [2.0, 1.0], [1.0], [None, 1.0], [0.5, 0.5]]
     pd.DataFrame({"vec_id": [0, 20, 2, 3, 4, 40, 6, 7, None], "embedding": vectors, "label": 0, "score": "mine"}).astype({"vec_id": "Int64"}).to_parquet(d / "embeddings.parquet")
-    pages = [None, "", "<p>", "<article><p>Some text here, with words. And more.</p></article>", "<div>" * 20_000, "no tags " * 100_000, "<a \"" * 5000]
+    pages = [None, "", "<p>", "<main><p>Some text here, with words. And more.</p></main>", "<div>" * 20_000, "no tags " * 100_000, "<a \"" * 5000]
     pd.DataFrame({"page_id": range(len(pages)), "url": None, "html": pages, "text": "mine"}).astype({"url": "string"}).to_parquet(d / "pages.parquet")
     return str(d)
 
