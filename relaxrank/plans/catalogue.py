@@ -111,10 +111,17 @@ def idf_numeric_range(spark, d):
     return _rows(spark, [(round(idf[0], 6),)], "idf double")
 
 
-@register("idf_histogram_vs_exact")
+@register(
+    "idf_histogram_vs_exact",
+    CATALOG + BANDS + """, v AS (SELECT 'exact' AS method, price AS v, count(*) AS w, bool_or(price BETWEEN 910 AND 960) AS inside FROM catalog GROUP BY price
+  UNION ALL SELECT 'histogram', round(price / (h / 8)) * (h / 8), count(*), bool_or(price BETWEEN 910 AND 960) FROM catalog, band GROUP BY 2),
+  m AS (SELECT q.method, q.v, max(n) AS n, sum(c.w * exp(-0.5 * pow((c.v - q.v) / h, 2))) AS mass FROM v q JOIN v c ON c.method = q.method, band WHERE q.inside GROUP BY 1, 2)
+  SELECT method, round(max(ln(n / mass)), 6) AS idf FROM m GROUP BY 1""",
+)
 def idf_histogram_vs_exact(spark, d):
+    """Cells of an eighth of the bandwidth move the weight in the third decimal place."""
     q, df = where(num("price", "between", (910.0, 960.0))), rel.catalog(spark, d)
-    rows = [(m, weights.condition_idf(df, q, method=m)[0][0]) for m in ("exact", "histogram")]
+    rows = [(m, round(weights.condition_idf(df, q, method=m)[0][0], 6)) for m in ("exact", "histogram")]
     return _rows(spark, rows, "method string, idf double")
 
 
@@ -143,7 +150,7 @@ def supertuple_brand(spark, d):
     return similarity.supertuples(rel.catalog(spark, d), "brand", OTHERS).where("value = 'Brand#11'").drop("value")
 
 
-@register("supertuple_view")
+@register("supertuple_view", CATALOG + _bags("brand", OTHERS) + " SELECT a AS other_attr, string_agg(k || ': ' || c, ', ' ORDER BY c DESC, k) AS keywords FROM bags WHERE value = 'Brand#11' GROUP BY 1")
 def supertuple_view(spark, d):
     return similarity.render_supertuple(similarity.supertuples(rel.catalog(spark, d), "brand", OTHERS), "Brand#11")
 
@@ -232,10 +239,19 @@ def exact_threshold_answer(spark, d):
     return out.select("p_partkey", F.round("similarity", 6).alias("similarity"))
 
 
-@register("relaxed_answer_motivating")
+_MOTIVATING = VSIM_BRAND + BANDS + """, idf AS (SELECT ln((SELECT count(*) FROM catalog) / greatest((SELECT count(*) FROM catalog WHERE brand = 'Brand#11'), 1)) AS b,
+    (SELECT max(i) FROM (SELECT ln(max(n) / sum(exp(-0.5 * pow((c.price - q.price) / h, 2)))) AS i FROM (SELECT DISTINCT price FROM catalog WHERE price < 905) q, catalog c, band GROUP BY q.price)) AS p),
+  w AS (SELECT b / (b + p) AS wb, p / (b + p) AS wp FROM idf), raw AS (SELECT *, 0.7 * wb / (wb * wb + wp * wp) AS y1, 0.7 * wp / (wb * wb + wp * wp) AS y2 FROM w),
+  psi AS (SELECT wb, wp, CASE WHEN y1 > 1 THEN 1 WHEN y2 > 1 THEN (0.7 - wp) / wb ELSE y1 END AS yb, CASE WHEN y2 > 1 THEN 1 WHEN y1 > 1 THEN (0.7 - wb) / wp ELSE y2 END AS yp FROM raw),
+  sims AS (SELECT p_partkey, brand, price, wb, wp, yb, yp, brand = 'Brand#11' AS hb, price < 905 AS hp, brand = 'Brand#11' OR vsim > yb AS rb, price < 905 OR price <= 905 + h * sqrt((1 - yp) / yp) AS rp,
+           wb * CASE WHEN brand = 'Brand#11' THEN 1 ELSE coalesce(vsim, 0) END + wp * CASE WHEN price < 905 THEN 1 ELSE 1 / (1 + pow((price - 905) / h, 2)) END AS similarity
+           FROM catalog LEFT JOIN vsim ON value1 = 'Brand#11' AND value2 = brand, band, psi)"""
+
+
+@register("relaxed_answer_motivating", _MOTIVATING + " SELECT p_partkey, brand, price, round(similarity, 6) AS similarity FROM sims WHERE rb AND rp")
 def relaxed_answer_motivating(spark, d):
     df = rel.catalog(spark, d)
-    return relax.answer(df, relax.rewrite(df, MOTIVATING, T, OTHERS)).select("p_partkey", "brand", "price", "similarity")
+    return relax.answer(df, relax.rewrite(df, MOTIVATING, T, OTHERS)).select("p_partkey", "brand", "price", F.round("similarity", 6).alias("similarity"))
 
 
 @register("relaxed_sql_text")
@@ -244,18 +260,39 @@ def relaxed_sql_text(spark, d):
     return _rows(spark, [(relax.rewrite(df, MOTIVATING, T, OTHERS).relaxed.to_sql(),)], "predicate string")
 
 
-@register("relax_plan")
+@register(
+    "relax_plan",
+    _MOTIVATING + """ SELECT attr, round(weight, 6) AS weight, round(psi, 6) AS psi, row_number() OVER (ORDER BY weight, attr)::INT AS turn
+  FROM (SELECT 'brand' AS attr, wb AS weight, yb AS psi FROM psi UNION ALL SELECT 'price', wp, yp FROM psi)""",
+)
 def relax_plan(spark, d):
     r = relax.rewrite(rel.catalog(spark, d), MOTIVATING, T, OTHERS)
-    return _rows(spark, relax.plan(r), "attr string, weight double, psi double, turn int")
+    rows = [(a, round(w, 6), round(p, 6), t) for a, w, p, t in relax.plan(r)]
+    return _rows(spark, rows, "attr string, weight double, psi double, turn int")
 
 
-@register("progressive_relaxation")
+@register(
+    "progressive_relaxation",
+    _MOTIVATING + """ SELECT 0 AS step, count(*) FILTER (hb AND hp) AS answers FROM sims UNION ALL
+  SELECT 1, count(*) FILTER (CASE WHEN wb <= wp THEN rb AND hp ELSE hb AND rp END) FROM sims UNION ALL SELECT 2, count(*) FILTER (rb AND rp) FROM sims""",
+)
 def progressive_relaxation(spark, d):
     df = rel.catalog(spark, d)
     return _rows(spark, relax.progressive(df, relax.rewrite(df, MOTIVATING, T, OTHERS)), "step int, answers long")
 
 
+@register(
+    "progressive_until_enough",
+    _MOTIVATING + """, steps AS (SELECT 0 AS step, count(*) FILTER (hb AND hp) AS answers FROM sims UNION ALL
+  SELECT 1, count(*) FILTER (CASE WHEN wb <= wp THEN rb AND hp ELSE hb AND rp END) FROM sims UNION ALL SELECT 2, count(*) FILTER (rb AND rp) FROM sims)
+  SELECT * FROM steps WHERE step <= coalesce((SELECT min(step) FROM steps WHERE answers >= 4), 2)""",
+)
+def progressive_until_enough(spark, d):
+    """Relaxing stops at the first step that has four answers."""
+    df = rel.catalog(spark, d)
+    return _rows(spark, relax.progressive(df, relax.rewrite(df, MOTIVATING, T, OTHERS), 4), "step int, answers long")
+
+
 @register("diagnose_answers", "SELECT CASE WHEN n = 0 THEN 'empty' WHEN n < 5 THEN 'few' WHEN n > 100 THEN 'many' ELSE 'fine' END AS verdict FROM (SELECT count(*) AS n FROM part WHERE p_brand = 'Brand#11' AND p_retailprice < 905)")
 def diagnose_answers(spark, d):
     return _rows(spark, [(relax.diagnose(rel.catalog(spark, d), MOTIVATING, 5, 100),)], "verdict string")
@@ -397,12 +434,12 @@ def ask(spark, d):
 # --- baselines and study ---
 
 
-@register("shuffle_rank", "SELECT p_partkey FROM part WHERE p_brand = 'Brand#11' ORDER BY md5('1' || CAST(p_partkey AS VARCHAR)), p_partkey LIMIT 10")
+@register("shuffle_rank", "SELECT p_partkey FROM part ORDER BY md5('1' || CAST(p_partkey AS VARCHAR)), p_partkey LIMIT 10")
 def shuffle_rank(spark, d):
-    return baselines.shuffle_rank(rel.catalog(spark, d).where("brand = 'Brand#11'"), "p_partkey", 10).select("p_partkey")
+    return baselines.shuffle_rank(rel.catalog(spark, d), "p_partkey", 10).select("p_partkey")
 
 
-_FD = ["brand", "kind", "size_band", "size"]
+_FD = ["brand", "kind", "trait", "noun", "size_band", "size", "price"]
 
 
 @register(
