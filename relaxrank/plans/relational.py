@@ -130,9 +130,11 @@ def agg_distinct(spark, d) -> DataFrame:
     return table(spark, d, "part").groupBy(F.col("p_type").alias("kind")).agg(F.count_distinct("p_brand").alias("brands"), F.count_distinct("p_size").alias("sizes"))
 
 
-@register("agg_approx_distinct")
+@register("agg_approx_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, 1 AS near FROM lineitem GROUP BY 1")
 def agg_approx_distinct(spark, d) -> DataFrame:
-    return table(spark, d, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
+    """Exact counts, and whether sketches with a standard error of 2 % come within a tenth of them."""
+    both = table(spark, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("about"))
+    return both.select("l_returnflag", "parts", (F.abs(F.col("about") - F.col("parts")) <= 0.1 * F.col("parts")).cast("int").alias("near"))
 
 
 @register(

@@ -58,5 +58,6 @@ def save_partitioned(df: DataFrame, path: str, by: list[str], sort: list[str] =
 
 def save_bucketed(df: DataFrame, name: str, buckets: int, by: list[str]) -> DataFrame:
     """A table in buckets of its join key, so that joins with a table bucketed alike need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, *by).sortBy(*by).saveAsTable(name)
+    path = f"{shared_dir(df.sparkSession)}/relaxrank-{name}"
+    df.write.mode("overwrite").option("path", path).bucketBy(buckets, *by).sortBy(*by).saveAsTable(name)
     return df.sparkSession.table(name)
