@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from functools import reduce
 from itertools import combinations
 
 from pyspark.sql import DataFrame
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from relaxrank.functions.kernels import relative_similarity
 from relaxrank.model import Query
 from relaxrank.operators.relax import Relaxation, rewrite
+from relaxrank.sources.staging import save_model
 
 
 def shuffle_rank(df: DataFrame, key: str, k: int, seed: str = "1") -> DataFrame:
@@ -47,16 +49,49 @@ def approx_keys(df: DataFrame, attrs: list[str], max_size: int = 2) -> DataFrame
     return row.select(F.explode(pairs).alias("k")).select("k.*")
 
 
+#: Most combinations of values for which rows are counted before pairs of attributes are.
+MAX_CELLS = 1 << 20
+
+
+def dependency_errors(df: DataFrame, attrs: list[str]) -> tuple[dict[tuple[str, str], float], dict[tuple[str, ...], float]]:
+    """The errors of ``approx_fds`` with single left sides and of ``approx_keys`` with one and two attributes.
+
+    The rows of each pair of attributes are counted once for both directions and the key; attributes of few values are
+    counted together first, so that only pairs with another attribute go over all rows.
+    """
+    sizes = df.agg(*[F.approx_count_distinct(a).alias(f"d{i}") for i, a in enumerate(attrs)]).first()
+    few, product = [], 1
+    for size, a in sorted((sizes[f"d{i}"] + 1, a) for i, a in enumerate(attrs)):
+        if product * size <= MAX_CELLS:
+            few, product = [*few, a], product * size
+    cells = save_model(df.groupBy(*few).agg(F.count("*").alias("cnt"))) if few else None
+    parts = []
+    for x, y in combinations(attrs, 2):
+        if x in few and y in few:
+            pairs = cells.groupBy(x, y).agg(F.sum("cnt").alias("c"))
+        else:
+            pairs = df.groupBy(x, y).agg(F.count("*").alias("c"))
+        for lhs, rhs in ((x, y), (y, x)):
+            of = pairs.groupBy(lhs).agg(F.max("c").alias("m"), F.sum("c").alias("c"), F.count("*").alias("k"))
+            parts.append(of.agg(F.sum("m").alias("kept"), F.sum("c").alias("rows"), F.sum("k").alias("pairs"), F.count("*").alias("groups")).select(F.lit(lhs).alias("lhs"), F.lit(rhs).alias("rhs"), "*"))
+    fds, keys = {}, {}
+    for r in reduce(DataFrame.unionByName, parts).collect():
+        n = r["rows"]
+        fds[r["lhs"], r["rhs"]] = 1 - r["kept"] / n
+        keys[(r["lhs"],)] = 1 - r["groups"] / n
+        keys[tuple(sorted((r["lhs"], r["rhs"]), key=attrs.index))] = 1 - r["pairs"] / n
+    return fds, keys
+
+
 def dependency_weights(df: DataFrame, attrs: list[str], max_error: float = 0.99) -> list[tuple[str, float]]:
     """Importance of every attribute, the first to relax first; the same for all queries.
 
     The best approximate key decides; attributes outside it depend on it and are relaxed first. Within both parts
     the attribute that others decide less comes first. Weights grow with the turn and with what the attribute decides.
     """
-    errors = approx_fds(df, attrs).collect()
-    keys = sorted(approx_keys(df, attrs).collect(), key=lambda r: (round(r["error"], 9), r["attrs"]))
-    deciding = set(keys[0]["attrs"].split(","))
-    power = {a: sum(1 - r["error"] for r in errors if r["lhs"] == a and r["error"] <= max_error) for a in attrs}
+    errors, keys = dependency_errors(df, attrs)
+    deciding = set(min(keys, key=lambda k: (round(keys[k], 9), ",".join(k))))
+    power = {a: sum(1 - e for (lhs, _), e in errors.items() if lhs == a and e <= max_error) for a in attrs}
     turn = sorted(attrs, key=lambda a: (a in deciding, round(power[a], 9), a))
     raw = {a: (i + 1) / len(attrs) * (power[a] or 1.0) for i, a in enumerate(turn)}
     total = sum(raw.values())

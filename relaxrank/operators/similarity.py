@@ -13,13 +13,15 @@ from relaxrank.model import Condition, Query
 from relaxrank.operators.stats import av_pairs
 
 
-def supertuples(df: DataFrame, attr: str, others: list[str]) -> DataFrame:
-    """Bag of keywords per value and other attribute: ``value, other_attr, keyword, cnt``."""
-    owned = df.where(F.col(attr).isNotNull()).select(F.col(attr).cast("string").alias("owner"), *others)
-    pairs = av_pairs(owned, others, ["owner"])
+def supertuples(df: DataFrame, attr: str, others: list[str], counted: str | None = None) -> DataFrame:
+    """Bag of keywords per value and other attribute: ``value, other_attr, keyword, cnt``. ``counted`` names the column that
+    says how many rows a row stands for."""
+    times = (F.col(counted) if counted else F.lit(1)).cast("long").alias("times")
+    owned = df.where(F.col(attr).isNotNull()).select(F.col(attr).cast("string").alias("owner"), times, *others)
+    pairs = av_pairs(owned, others, ["owner", "times"])
     return pairs.groupBy(
         F.col("owner").alias("value"), F.col("attr").alias("other_attr"), F.col("value").alias("keyword")
-    ).agg(F.count("*").alias("cnt"))
+    ).agg(F.sum("times").alias("cnt"))
 
 
 def render_supertuple(bags: DataFrame, value: str) -> DataFrame:
@@ -83,9 +85,9 @@ def _sparse(places):
     return Vectors.sparse(1 << 20, list(places), [1.0] * len(places))
 
 
-def vsim_to(df: DataFrame, attr: str, values: list[str], others: list[str], **options) -> DataFrame:
+def vsim_to(df: DataFrame, attr: str, values: list[str], others: list[str], counted: str | None = None, **options) -> DataFrame:
     """Similarity of every value to the most similar of the wanted ones: ``value, vsim``."""
-    bags = supertuples(df, attr, others)
+    bags = supertuples(df, attr, others, counted)
     wanted = bags.where(F.col("value").isin([str(v) for v in values]))
     pairs = vsim_pairs(wanted, bags, len(others), **options)
     return pairs.groupBy(F.col("value2").alias("value")).agg(F.max("vsim").alias("vsim"))
