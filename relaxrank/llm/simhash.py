@@ -321,8 +321,8 @@ def parity(hashes: np.ndarray, longs: int = PARITY) -> np.ndarray:
 
 
 def _marks(words: int, keys: int, rows: int):
-    """Half the SHA-256 of the normalised text, how many distinct shingles it has, its keys (none without words) and the
-    parity sketch of its shingles."""
+    """Half the SHA-256 of the normalised text, its fingerprint, how many distinct shingles it has, its keys (none without
+    words) and the parity sketch of its shingles."""
 
     def run(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
         for texts in parts:
@@ -330,12 +330,18 @@ def _marks(words: int, keys: int, rows: int):
             for t in texts:
                 t = t if isinstance(t, str) else ""
                 own = b" ".join(t.encode("utf-8", "surrogatepass").lower().split())
-                found = _shingles(t, words)
-                out.append((hashlib.sha256(own).digest()[:16], len(found), min_keys(found, keys, rows).view(np.int64).tolist() if len(found) else [], parity(found).tolist()))
-            yield pd.DataFrame(out, columns=["tk", "size", "keys", "odd"])
+                total, blocks = np.zeros(64, dtype=np.int64), []
+                for block in shingle_hashes(t, words):
+                    total += bit_counts(block)
+                    blocks.append(block)
+                every = np.frombuffer(b"".join(blocks), ">u8").astype(np.uint64)
+                found = np.unique(every)
+                fp = int.from_bytes(np.packbits(2 * total > len(every)).tobytes(), "big", signed=True)
+                out.append((hashlib.sha256(own).digest()[:16], fp, len(found), min_keys(found, keys, rows).view(np.int64).tolist() if len(found) else [], parity(found).tolist()))
+            yield pd.DataFrame(out, columns=["tk", "fp", "size", "keys", "odd"])
 
     run.__annotations__ = {"parts": Iterator[pd.Series], "return": Iterator[pd.DataFrame]}
-    return F.pandas_udf(run, "tk binary, size long, keys array<long>, odd array<long>")
+    return F.pandas_udf(run, "tk binary, fp long, size long, keys array<long>, odd array<long>")
 
 
 def _shingles(text: str | None, words: int) -> np.ndarray:
@@ -352,11 +358,11 @@ def _shingle_set(words: int):
     return F.pandas_udf(run, "array<long>")
 
 
-def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame], similarity: float, most: int = 4096) -> DataFrame:
-    """(node, root) of the components of all links that ``confirm`` keeps of the pairs (src, dst) under one key of ``met``
-    (key, node, size, odd: the parity sketch).
+def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame], similarity: float, linked: DataFrame, most: int = 4096) -> DataFrame:
+    """(node, root) of the components of all links that ``confirm`` keeps of the pairs (src, dst) of ``linked``, and of those
+    under one key of ``met`` (key, node, size, odd: the parity sketch).
 
-    Every pair under a key is given to ``confirm``, unless confirmed links connect it already, or the sizes or the sketches
+    ``linked`` comes first, so that a key whose nodes it connects has nothing left to pair. Every pair under a key is given to ``confirm``, unless confirmed links connect it already, or the sizes or the sketches
     alone prove its similarity lower. The nodes of a key are numbered, those that share most keys with others first: near
     the middle of a group, alike to most of it. A round pairs the next block of them (1, 64, then ``most``) with all later
     ones, and a key ends when those that it has left are of one component. So a group of alike nodes takes about one
@@ -370,10 +376,17 @@ def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFram
     left = shared.join(known, "node").withColumn("nth", F.row_number().over(of.orderBy(F.desc("known"), "node")))
     odds = [f"o{i}" for i in range(PARITY)]
     left = staged(left.select("key", "node", "size", "nth", F.col("node").alias("root"), *[F.col("odd")[i].alias(o) for i, o in enumerate(odds)]), shared)
-    sets, roots, tried = None, None, None
+    ends = linked.select(F.explode(F.array("src", "dst")).alias("node"))
+    sets = staged(sets_of(left.select("node").unionByName(ends).distinct()))
+    sure = staged(confirm(linked, sets))
+    roots, tried = None, None
+    if sure.limit(1).count():
+        roots, tried = staged(components(sure)), linked
+        near = left.drop("root").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        near = near.withColumns({"low": F.min("root").over(of), "high": F.max("root").over(of)}).where("low <> high")
+        left = staged(near.select(*left.columns), left)
     end, step = 1, 1
     while left.limit(1).count():
-        sets = sets or staged(sets_of(left.select("node").distinct()))
         end += step
         side = lambda x, rows: rows.select("key", *[F.col(c).alias(f"{x}_{c}") for c in ("node", "nth", "root", "size", *odds)])
         first, later = side("a", left.where(F.col("nth") < end)), side("b", left)
@@ -400,19 +413,31 @@ def confirmed_components(met: DataFrame, sets_of: Callable[[DataFrame], DataFram
     return roots if roots is not None else met.select("node", F.col("node").alias("root")).limit(0)
 
 
-def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8) -> DataFrame:
+def fingerprint_links(nodes: DataFrame, radius: int) -> DataFrame:
+    """Pairs (src, dst) of ``nodes`` (node, fp) that connect all nodes whose fingerprints are equal or differ in up to
+    ``radius`` bits: a link between two fingerprints joins their smallest nodes, and other nodes join that of their own."""
+    least = staged(nodes.groupBy("fp").agg(F.min("node").alias("least")))
+    found = links(least, radius)
+    one, other = least.select(F.col("fp").alias("src"), F.col("least").alias("a")), least.select(F.col("fp").alias("dst"), F.col("least").alias("b"))
+    apart = found.join(one, "src").join(other, "dst").select("a", "b")
+    same = nodes.join(least, "fp").where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b"))
+    return apart.unionByName(same).select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst")).distinct()
+
+
+def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", words: int = 5, similarity: float = 0.8, radius: int = 4) -> DataFrame:
     """(doc_id, mark) of every document that goes so that one of each group of near copies stays, the one with the
     smallest id. ``mark`` is xxhash64 of the text.
 
-    Texts that are equal after normalising are one node. Candidates are the pairs that share one of the keys of
-    ``bands``, made of minima over the set of a text's distinct ``words``-word shingles: of pairs with a Jaccard
-    similarity of ``similarity`` a share of ``MISS`` is missed, of more similar ones less. Every candidate that verified
-    links do not connect yet is verified: the similarity of the two sets must be at least ``similarity``. Groups are the
-    components of verified links.
+    Texts that are equal after normalising are one node. Links between their fingerprints of ``words``-word shingles
+    within ``radius`` bits come first, by multi-index hashing; an exact check follows: the similarity of the two sets of
+    distinct shingles must be at least ``similarity``. Similar texts may differ in more bits, and a link that fails the
+    check may have been the only one between two groups, so pairs that share one of the keys of ``bands``, made of minima
+    over those sets, are candidates too, unless verified links connect them already: of pairs with just that similarity a
+    share of ``MISS`` is missed, of more similar ones less. Groups are the components of verified links.
     """
     own = docs.select(F.col(doc_id).alias("doc_id"), F.xxhash64(text).alias("mark"), F.col(text).alias("text"))
     marked = staged(own.select("doc_id", "mark", _marks(words, *bands(similarity))("text").alias("f")).select("doc_id", "mark", "f.*").withColumn("node", F.xxhash64("tk")))
-    nodes = marked.groupBy("node").agg(F.first("size").alias("size"), F.first("keys").alias("keys"), F.first("odd").alias("odd"), F.min(F.struct("doc_id", "mark")).alias("least"))
+    nodes = marked.groupBy("node").agg(F.first("fp").alias("fp"), F.first("size").alias("size"), F.first("keys").alias("keys"), F.first("odd").alias("odd"), F.min(F.struct("doc_id", "mark")).alias("least"))
     nodes = staged(nodes)
     met = nodes.select("node", "size", "odd", F.posexplode("keys").alias("band", "key")).select(F.xxhash64("band", "key").alias("key"), "node", "size", "odd")
 
@@ -426,7 +451,8 @@ def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
         shared = F.size(F.array_intersect("x", "y"))
         return both.where(shared / (F.size("x") + F.size("y") - shared) >= similarity).select("src", "dst")
 
-    roots = confirmed_components(met, sets_of, alike, similarity)
+    linked = staged(fingerprint_links(nodes.where("size > 0").select("node", "fp"), radius))
+    roots = confirmed_components(met, sets_of, alike, similarity, linked)
     of = nodes.join(roots.withColumnRenamed("node", "n"), F.col("node") == F.col("n"), "left").select("node", F.coalesce("root", "node").alias("root"), "least")
     stays = of.groupBy("root").agg(F.min("least").alias("stays"))
     named = of.join(stays, "root").select(F.col("node").alias("n"), "stays")
