@@ -5,6 +5,7 @@ import hashlib
 import duckdb
 import numpy as np
 import pytest
+from pyspark.errors import AnalysisException
 
 from relaxrank import registry
 from relaxrank.model import cat, num, where
@@ -43,3 +44,9 @@ def test_study_shortcuts_equal_the_long_way(spark):
     for q, m in zip(queries, weights.condition_idfs(df, queries)):
         one, other = relax.rewrite(df, q, 0.7, ["a", "b"]), relax.rewrite(df, q, 0.7, ["a", "b"], measured=m, cells=cells)
         assert other.weights == pytest.approx(one.weights) and other.known == one.known and other.relaxed == one.relaxed
+
+
+@pytest.mark.parametrize("name", ["order_accuracy", "sub_thresholds_overflow", "udtf_parse_preferences", "udtf_relaxed_conditions"])
+def test_queries_read_their_tables(spark, tmp_path, name):
+    with pytest.raises(AnalysisException):
+        registry.queries()[name](spark, str(tmp_path)).collect()
